@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from matchrules.llm import mixing, packing, quality, toxicity
+from matchrules.llm import mixing, neardup, packing, quality, toxicity
 from matchrules.llm.common import staged, table
 
 #: The packing search and the learned stages have no SQL form; tests hold the stages against brute force.
@@ -27,6 +27,13 @@ def drop_poor(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return quality.score_quality(docs, model, tuple(docs.columns)).where(F.col("quality_score") >= quality.CUT).select(*docs.columns)
 
 
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The first document of each class of near-duplicates."""
+    found = neardup.near_duplicates(docs)
+    kept = found.where(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
+    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+
+
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The mix as rows: a document stands once for each time the mix takes it, in whole; the one at a source's cut counts."""
     mixed = mixing.mix(docs, tuple(docs.columns))
@@ -38,7 +45,7 @@ def pack_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return packing.pack(docs)
 
 
-STAGES = [("toxicity", drop_toxic), ("quality", drop_poor), ("mixing", mix_sources), ("packing", pack_documents)]
+STAGES = [("toxicity", drop_toxic), ("quality", drop_poor), ("near_duplicates", drop_near_duplicates), ("mixing", mix_sources), ("packing", pack_documents)]
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import langid, licences, mixing, neardup, nearest, packing, quality, syncmers, toxicity
+from . import html_extract, langid, licences, mixing, neardup, nearest, packing, quality, syncmers, toxicity
 from .common import table
 
 
@@ -22,6 +22,10 @@ def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op4_html(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract_pages(table(spark, sf_dir, "pages"))
+
+
 def op5_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearest.top_k(table(spark, sf_dir, "embeddings"))
 
@@ -47,7 +51,7 @@ def op10_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 OPERATORS = (
-    op1_near_duplicates, op2_quality, op3_packing, op5_top_k, op6_mixing, op7_toxicity, op8_licences, op9_syncmers, op10_langid,
+    op1_near_duplicates, op2_quality, op3_packing, op4_html, op5_top_k, op6_mixing, op7_toxicity, op8_licences, op9_syncmers, op10_langid,
 )
 
 
