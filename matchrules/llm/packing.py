@@ -167,11 +167,11 @@ def _places(plan: list[tuple[list[int], int]]) -> np.ndarray:
     return np.array(sorted(rows), np.int64).reshape(-1, 5)
 
 
-def pack(docs: DataFrame, ranks_path: str | None = None, size: int = SIZE, group_rows: int = 20_000) -> DataFrame:
+def pack(docs: DataFrame, ranks_path: str | None = None, size: int = SIZE, group_rows: int = 1000) -> DataFrame:
     """PIECE_SCHEMA plus sequence_id and offset for every piece of ``docs``."""
     made = staged(pieces(docs, ranks_path or tokenizer_files()[1], size), "pieces")
     total = made.count()
-    groups = max(1, min(4096, total // group_rows + 1))
+    groups = total // group_rows + 1
     dealt = made.withColumn("grp", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(groups)).cast("int"))
     counted = dealt.groupBy("length", "grp").count()
     # at most `size` lengths reach the driver; the counts by group stay distributed
