@@ -114,7 +114,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, column: str, modulus: in
 def train_quality(docs: DataFrame, labels: DataFrame, modulus: int = 5, rows: int = MAX_TRAIN_ROWS) -> QuadraticModel:
     sample = labelled_sample(docs, labels, "quality", modulus, rows, 2)
     got = sample.mapInPandas(_stats, "doc_id long, label int, x array<double>").orderBy("doc_id").toPandas()
-    x = np.array(got["x"].tolist(), float).reshape(len(got), -1)
+    x = np.array(got["x"].tolist(), float).reshape(len(got), len(QUALITY_NAMES))
     return fit_quadratic(x, got["label"].to_numpy(int))
 
 
