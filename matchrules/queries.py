@@ -298,11 +298,16 @@ def match_length_range(spark: SparkSession, sf_dir: str) -> DataFrame:
     return apply.match_range(l, r.where("brand = 'Brand#11'"), And((EQ_BRAND, EQ_PRICE)), "name", 2)
 
 
-def _match_sql(rule: Rule, extra: str = "TRUE") -> str:
+_MET = "(SELECT l.id AS li, r.id AS ri FROM l JOIN r ON l.brand = r.brand UNION SELECT l.id, r.id FROM l JOIN r ON l.price = r.price) m JOIN l ON l.id = m.li JOIN r ON r.id = m.ri"
+_EQUI = "l JOIN r ON l.price = r.price AND l.kind = r.kind"
+
+
+def _match_sql(rule: Rule, source: str, extra: str = "TRUE") -> str:
+    """``source`` joins on the equalities that the rule can't hold without, so that DuckDB needn't score all pairs."""
     def score(attr: str, fn: str) -> str:
         return sim(fn).sql(f"l.{attr}", f"r.{attr}")
 
-    return f"WITH {parts.SQL.strip()} SELECT l.id AS l_id, r.id AS r_id FROM l, r WHERE {extra} AND {rule.sql(score)}"
+    return f"WITH {parts.SQL.strip()} SELECT l.id AS l_id, r.id AS r_id FROM {source} WHERE {extra} AND {rule.sql(score)}"
 
 
 def unmatched_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -519,9 +524,9 @@ _WITH_SQL: dict[str, tuple[Query, str | Callable[[], str]]] = {
     "counterexamples_fixed": (counterexamples_fixed, lambda: _scores_sql() + f"SELECT pair_id, label FROM s WHERE {GUARDED.sql()} <> label"),
     "signature_collapse": (signature_collapse, lambda: _COLLAPSED + " SELECT signature, pos, neg FROM g"), "vote_best": (vote_best, vote_best_sql), "compose_best_pairs": (compose_best_pairs, compose_best_pairs_sql),
     "fold_metrics": (fold_metrics, fold_metrics_sql), "cube_report": (cube_report, cube_report_sql), "rollup_report": (rollup_report, rollup_report_sql), "top_fixed_rules": (top_fixed_rules, top_fixed_rules_sql),
-    "match_lossless": (match_lossless, lambda: _match_sql(ALL_PAIRS)), "match_all_fixed": (match_all_fixed, lambda: _match_sql(ALL_PAIRS)), "match_equi_key": (match_equi_key, lambda: _match_sql(And((EQ_PRICE, EQ_KIND, NAME)))),
-    "match_length_range": (match_length_range, lambda: _match_sql(And((EQ_BRAND, EQ_PRICE)), "r.brand = 'Brand#11' AND abs(length(l.name) - length(r.name)) <= 2")),
-    "unmatched_parts": (unmatched_parts, lambda: f"WITH {parts.SQL.strip()} SELECT id, name FROM l WHERE id NOT IN (SELECT l_id FROM ({_match_sql(And((EQ_PRICE, EQ_KIND, NAME)))}))"),
+    "match_lossless": (match_lossless, lambda: _match_sql(ALL_PAIRS, _MET)), "match_all_fixed": (match_all_fixed, lambda: _match_sql(ALL_PAIRS, _MET)), "match_equi_key": (match_equi_key, lambda: _match_sql(And((EQ_PRICE, EQ_KIND, NAME)), _EQUI)),
+    "match_length_range": (match_length_range, lambda: _match_sql(And((EQ_BRAND, EQ_PRICE)), "l JOIN r ON l.brand = r.brand", "r.brand = 'Brand#11' AND abs(length(l.name) - length(r.name)) <= 2")),
+    "unmatched_parts": (unmatched_parts, lambda: f"WITH {parts.SQL.strip()} SELECT id, name FROM l WHERE id NOT IN (SELECT l_id FROM ({_match_sql(And((EQ_PRICE, EQ_KIND, NAME)), _EQUI)}))"),
     "best_match_per_record": (best_match_per_record, best_match_per_record_sql), "gold_documents": (gold_documents, lambda: _gold("documents", "doc_id", "text")), "learned_rule_eval": (learned_rule_eval, learned_rule_eval_sql),
     "space_and_thresholds": (space_and_thresholds, SPACE_SQL), "passages_in_documents": (passages_in_documents, PASSAGES_SQL), "events_near_in_time": (events_near_in_time, EVENTS_SQL), "event_windows": (event_windows, WINDOWS_SQL),
     "repeated_turns": (repeated_turns, "SELECT role, text, count(DISTINCT conv_id) AS n FROM conversations WHERE text IS NOT NULL GROUP BY 1, 2 HAVING count(DISTINCT conv_id) > 1"),
