@@ -16,6 +16,7 @@ from .formula import And, Atom, Guard, Or, Rule, Vote, score_name, simplify
 from .functions.registry import cosine_vector, names, sim
 from .operators import apply
 from .pairs import dataset_stats, make_negatives, null_profile
+from .plans.containment import contained
 from .scores import best_single_atoms, score_columns, score_pairs, single_atom_curve, threshold_bounds
 from .search.exact import Budget, separating_threshold, synthesize
 from .search.grammar import Grammar, dnf_space_size
@@ -448,14 +449,9 @@ def application_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def passages_in_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """item_id, doc_id where a benchmark passage stands whole in a document: joined on the passage's first five words."""
-    items = spark.read.parquet(f"{sf_dir}/benchmark.parquet").where(F.length("text") > 0).select("item_id", F.col("text").alias("passage"))
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    head = lambda t: F.array_join(F.slice(F.split(t, " "), 1, 5), " ")
-    # passages are a bounded, given set: broadcast only while Spark finds them small
-    starts = items.select("item_id", "passage", head(F.col("passage")).alias("head"))
-    words = docs.select("doc_id", "text", F.explode(F.array_distinct(F.regexp_extract_all("text", F.lit(r"(?=((?:[^ \n]+ ){4}[^ \n]+))[^ \n]+"), F.lit(1)))).alias("head"))
-    return words.join(starts, "head").where(F.contains("text", "passage")).select("item_id", "doc_id").distinct()
+    """item_id, doc_id where a benchmark passage stands whole in a document."""
+    items = spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", "text")
+    return contained(items, spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
 
 
 PASSAGES_SQL = "SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text) WHERE length(b.text) > 0"
