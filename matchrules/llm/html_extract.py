@@ -26,13 +26,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"'])*+>|[^>]*>)", re.S)
-_ATTRIBUTE = re.compile(r"""\b(class|id|role|aria-label|hidden|data-main)\s*(?:=\s*("[^"]*"|'[^']*'|[^\s>]+))?""", re.I)
+_ATTRIBUTE = re.compile(r"""([^\s"'>/=]+)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s>]+))?""")
 _NAME_WORD = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 #: Element names by the way the parser treats them.
-_INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd label mark meter nobr output q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
+_INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd label mark meter nobr output q rp rt ruby s samp small span strike strong sub sup time tt u var wbr"
+    " math maction menclose merror mfrac mi mmultiscripts mn mo mover mpadded mprescripts mroot mrow ms mspace msqrt mstyle msub msubsup msup mtable mtd mtext mtr munder munderover semantics".split())
+#: Sources of a formula beside its shown form.
+_UNSEEN_INLINE = frozenset(("annotation", "annotation-xml"))
 _VOID = frozenset("area base basefont br col embed frame hr img input keygen link meta param source track wbr".split())
 _RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
-_UNSEEN = frozenset("head script style textarea title template noscript svg math select button iframe object canvas video audio datalist".split())
+_UNSEEN = frozenset("head script style textarea title template noscript svg select iframe object canvas video audio datalist".split())
 _CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre section summary table ul".split())
 _CLOSES = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "tbody": ("thead", "tbody", "tr", "td", "th"), "tfoot": ("thead", "tbody", "tr", "td", "th"), "option": ("option",), "body": ("head",)}
 _WALL = frozenset(("table", "ul", "ol", "dl", "div", "section", "article", "select", "menu"))
@@ -66,7 +69,7 @@ def _attributes(raw: str) -> tuple[tuple[str, ...], int | None, bool]:
             mark = int(value == "1")
         elif name == "hidden":
             hidden = True
-        else:
+        elif name in ("class", "id", "role", "aria-label"):
             words += [w.lower() for w in _NAME_WORD.findall(value)]
     return tuple(sorted({w[:-1] if len(w) > 3 and w.endswith("s") else w for w in words})), mark, hidden
 
@@ -113,7 +116,11 @@ def parse(html: str) -> Tree:
         if m[2] is None:
             continue
         name, ending = m[2].lower(), bool(m[1])
-        if name in _INLINE:
+        if name in _UNSEEN_INLINE and not ending:
+            end = re.compile(rf"</{re.escape(name)}\b[^>]*>|\Z", re.I).search(html, at)
+            at = end.end() if end else len(html)
+            continue
+        if name in _INLINE or name in _UNSEEN_INLINE:
             if name == "a":
                 links = max(0, links + (-1 if ending else 1))
             continue
