@@ -6,7 +6,8 @@ after each level the score still missing is bounded, and once the bound proves t
 exactly those are scored again with whole integers. Otherwise all levels are processed first; results are always exact.
 
 Defined cases: vectors that are null, empty or hold null or non-finite components take no part; shorter vectors count as
-padded with zeros; rows that share the query's id are the query's own; ties go to the smaller id; fewer candidates than k
+padded with zeros; rows that share the query's id are the query's own; equal rows of a query are one query, those of a
+candidate are as many hits; ties go to the smaller id; fewer candidates than k
 give all; a null id takes no part; empty tables give no rows.
 """
 
@@ -59,6 +60,7 @@ class ImpactIndex:
         """(query id, row id, exact score) of the k best of this block for each query."""
         weights = queries.astype(float)
         mass = np.abs(weights).sum(1)
+        own = ids[:, None] == query_ids[None, :]
         scores = np.zeros((len(self.x), len(queries)))
         possible = None
         for v in range(self.top, -1, -1):
@@ -66,26 +68,25 @@ class ImpactIndex:
                 scores[rows] += impact[:, None] * weights[:, d]
             missing = mass * max((self.step - 1) / 2, v * self.step - 1)
             if v <= self.top // 4 or v == 0:
-                possible = self._possible(scores, missing, k + 1)
+                possible = self._possible(scores, missing, k, own)
                 if v == 0 or possible.sum() <= 4 * (k + 1) * len(queries):
                     break
         out = []
         for j in range(len(queries)):
             rows = np.flatnonzero(possible[:, j])
-            rows = rows[ids[rows] != query_ids[j]]
             exact = self.x[rows] @ queries[j]
             best = np.lexsort((ids[rows], -exact))[:k]
             out += [(int(query_ids[j]), int(ids[rows[b]]), int(exact[b])) for b in best]
         return out
 
     @staticmethod
-    def _possible(scores: np.ndarray, missing: np.ndarray, k: int) -> np.ndarray:
-        """Rows whose upper bound reaches the k-th largest lower bound."""
+    def _possible(scores: np.ndarray, missing: np.ndarray, k: int, own: np.ndarray) -> np.ndarray:
+        """Rows, without the query's own, whose upper bound reaches the k-th largest lower bound of such rows."""
         n = len(scores)
         if n <= k:
-            return np.ones(scores.shape, bool)
-        kth = np.partition(scores, n - k, axis=0)[n - k]
-        return scores + missing >= kth - missing - 1e-6
+            return ~own
+        kth = np.partition(np.where(own, -np.inf, scores), n - k, axis=0)[n - k]
+        return (scores + missing >= kth - missing - 1e-6) & ~own
 
 
 def top_k(vectors: DataFrame, k: int = 5, every: int = 50, block_rows: int = BLOCK_ROWS, block_queries: int = BLOCK_QUERIES) -> DataFrame:
@@ -93,11 +94,13 @@ def top_k(vectors: DataFrame, k: int = 5, every: int = 50, block_rows: int = BLO
 
     Each pair of a row block and a query block is one group, of bounded size on both sides."""
     ready = integer_vectors(vectors)
+    # equal rows of a query are one query, so that each hit is found once
+    wanted = ready.where(F.col("vec_id") % every == 0).distinct()
     total, asked, width = ready.agg(F.count("*"), F.count_if(F.col("vec_id") % every == 0), F.coalesce(F.max(F.size("v")), F.lit(1))).first()
     blocks, query_blocks = max(1, -(-total // block_rows)), max(1, -(-asked // block_queries))
     deal = F.xxhash64("vec_id", "v")
     rows = ready.withColumn("rb", F.pmod(deal, F.lit(blocks)).cast("int")).withColumn("qb", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1))))
-    queries = ready.where(F.col("vec_id") % every == 0).withColumn("qb", F.pmod(deal, F.lit(query_blocks)).cast("int")).withColumn("rb", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    queries = wanted.withColumn("qb", F.pmod(deal, F.lit(query_blocks)).cast("int")).withColumn("rb", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
 
     def search(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         found = []
@@ -107,7 +110,6 @@ def top_k(vectors: DataFrame, k: int = 5, every: int = 50, block_rows: int = BLO
         return pd.DataFrame(found, columns=["query_id", "vec_id", "score"]).astype("int64")
 
     found = rows.groupBy("rb", "qb").cogroup(queries.groupBy("rb", "qb")).applyInPandas(search, "query_id long, vec_id long, score long")
-    # a repeated query row finds each candidate once for each of its copies; those are one query
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
