@@ -2,8 +2,8 @@
 
 A window of K characters is an anchor when the smallest hash of its inner S-character substrings stands at its first or
 last place: the choice depends on the window alone, so equal passages have equal anchors wherever they stand. A
-fingerprint keeps the anchors of smallest hash with their places, and two fingerprints are likened by the anchors they
-share in one order (the longest chain whose places rise in both).
+fingerprint keeps all anchors with their places, so it grows with its text, and two fingerprints are likened by the anchors
+they share in one order: the longest chain whose places rise in both, the n-th of equal anchors meeting the n-th.
 
 Defined cases: null text is the empty text, whose fingerprint is empty; texts of less than K characters have one anchor,
 the whole text; the likeness of two empty fingerprints is 1, of an empty one and another 0; documents of equal id stand
@@ -25,8 +25,9 @@ from pyspark.sql import functions as F
 from .textstats import code_points
 
 K, S = 24, 8
-KEPT = 48
 ROWS_PER_RANGE = 500
+#: Rows are handed on in frames of about so many characters of fingerprints; none is cut.
+OUT_CHARS = 32_000_000
 _MULTIPLIER = 0x9E3779B97F4A7C15
 
 
@@ -69,38 +70,50 @@ def anchors(text: str) -> tuple[np.ndarray, np.ndarray]:
     return _mix(whole[at]), at
 
 
-def fingerprint(text: str, kept: int = KEPT) -> tuple[np.ndarray, np.ndarray]:
-    """The ``kept`` anchors of smallest hash (32 bits) with their first places, by hash."""
-    hashes, at = anchors(text)
-    small = (hashes >> np.uint64(32)).astype(np.uint32)
-    unique, first = np.unique(small, return_index=True)
-    return unique[:kept], at[first[:kept]].astype(np.uint32)
+def fingerprint(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """All anchors (64 bits) with their places, by place."""
+    return anchors(text)
 
 
 def text_form(print_: tuple[np.ndarray, np.ndarray]) -> str:
     """Eight hexadecimal digits of the hash and six of the place (its last 24 bits) for each anchor."""
-    return "".join(f"{h:08x}{int(p) & 0xFFFFFF:06x}" for h, p in zip(print_[0].tolist(), print_[1].tolist(), strict=True))
+    raw = np.zeros((len(print_[0]), 7), np.uint8)
+    raw[:, :4] = (print_[0] >> np.uint64(32)).astype(">u4").view(np.uint8).reshape(-1, 4)
+    raw[:, 4:] = print_[1].astype(">u4").view(np.uint8).reshape(-1, 4)[:, 1:]
+    return raw.tobytes().hex()
+
+
+def _occurrences(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys of (hash, how many equal ones stand before), and the index of each in ``hashes``."""
+    order = np.argsort(hashes, kind="stable")
+    h = hashes[order]
+    new = np.concatenate([[True], h[1:] != h[:-1]])
+    if new.all():
+        return h, order
+    start = np.flatnonzero(new)
+    nth = np.arange(len(h)) - np.repeat(start, np.diff(np.append(start, len(h))))
+    with np.errstate(over="ignore"):
+        return _mix(h + nth.astype(np.uint64) * np.uint64(_MULTIPLIER)) * (nth > 0) + h * (nth == 0), order
 
 
-def likeness(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray], kept: int = KEPT) -> float:
-    """Share of common anchors in one order, estimated from the smallest hashes of both (2 common / sum of sizes)."""
+def likeness(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
+    """Share of common anchors in one order: 2 common / sum of sizes."""
     if not len(a[0]) or not len(b[0]):
         return float(len(a[0]) == len(b[0]))
-    shared, i, j = np.intersect1d(a[0], b[0], assume_unique=True, return_indices=True)
-    if not len(shared):
-        return 0.0
-    union = len(a[0]) + len(b[0]) - len(shared)
-    size = union
-    if union > kept and max(len(a[0]), len(b[0])) == kept:  # only the smallest of both are known to be complete
-        limit = np.union1d(a[0], b[0])[kept - 1]
-        inside = shared <= limit
-        i, j, size = i[inside], j[inside], kept
-    tails: list[int] = []
-    for place in b[1][j][np.argsort(a[1][i], kind="stable")].tolist():
-        k = bisect_left(tails, place)
-        tails[k : k + 1] = [place]
-    share = len(tails) / size
-    return 2 * share / (1 + share)
+    (ka, ia), (kb, ib) = _occurrences(a[0]), _occurrences(b[0])
+    _, i, j = np.intersect1d(ka, kb, return_indices=True)
+    places = b[1][ib[j]][np.argsort(a[1][ia[i]], kind="stable")]
+    if (places[1:] > places[:-1]).all():
+        common = len(places)
+    else:
+        tails: list[int] = []
+        for place in places.tolist():
+            if not tails or place > tails[-1]:
+                tails.append(place)
+            else:
+                tails[bisect_left(tails, place)] = place
+        common = len(tails)
+    return 2 * common / (len(a[0]) + len(b[0]))
 
 
 def edited(text: str, following: str) -> str:
@@ -137,8 +150,9 @@ SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, e
 
 def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     held: tuple | None = None  # id, text, range and fingerprint of the row that waits for its next
+    names = [c.split()[0] for c in SCHEMA.split(", ")]
     for pdf in batches:
-        out = []
+        out, written = [], 0
         for doc_id, text, rng, tail in zip(pdf["doc_id"], pdf["text"], pdf["rng"], pdf["tail"], strict=True):
             if held is None and tail:
                 continue  # a later one of several rows that share a range's first id
@@ -147,10 +161,13 @@ def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                 changed = edited(held[1], text)
                 raw = changed.encode("utf-8", "surrogatepass")
                 mark = fingerprint(changed)
+                if written > OUT_CHARS:
+                    yield pd.DataFrame(out, columns=names).astype({"doc_id": "Int64"})
+                    out, written = [], 0
                 out.append((held[0], len(held[1]), hashlib.sha256(raw).hexdigest(), text_form(held[3]), text_form(mark), likeness(held[3], mark), likeness(held[3], own)))
+                written += len(out[-1][3]) + len(out[-1][4])
             held = None if tail else (doc_id, text, rng, own)
-        frame = pd.DataFrame(out, columns=["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"])
-        yield frame.astype({"doc_id": "Int64"})
+        yield pd.DataFrame(out, columns=names).astype({"doc_id": "Int64"})
 
 
 def fingerprints(docs: DataFrame, rows_per_range: int = ROWS_PER_RANGE) -> DataFrame:
