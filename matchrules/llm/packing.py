@@ -1,10 +1,13 @@
 """Best-fit packing by bin completion over the histogram of piece lengths.
 
 Every document becomes token ids plus one closing id; longer ones are cut into full-size pieces after a shorter first
-piece. Pieces of one length are interchangeable, so the plan is made on the histogram (at most ``size`` numbers): each
-filling is found by branch-and-bound around the largest remaining length, undominated fillings only, pruned by the
-waste still allowed, with the best-fit filling as the incumbent, and is used as often as the histogram allows. Pieces
-then find their place by rank within their length; ranks are counted in hashed groups, so no length meets in one task.
+piece. Pieces of one length are interchangeable, so the plan is made on the histogram (at most ``size`` numbers). The first
+incumbent fills sequence by sequence around the largest remaining length, each filling used as often as the histogram
+allows. If it needs more sequences than the lower bound, bin completion goes back from its last sequence: all undominated
+fillings around the largest remaining length are branched on, and a branch ends when its sequences and the bound of what is
+left reach the incumbent, until the bound is met or nothing is left to try. Packing is NP-hard, so the search ends after
+SEARCH_STEPS at the latest and tells whether its plan is proven least; every piece is placed in any case. Pieces then find
+their place by rank within their length; ranks are counted in hashed groups, so no length meets in one task.
 
 Defined cases: null text is packed as the empty text (its one closing id); repeated rows are packed once each; an empty
 table gives no rows; extra columns are ignored.
@@ -13,6 +16,7 @@ table gives no rows; extra columns are ignored.
 from __future__ import annotations
 
 import base64
+import hashlib
 import zlib
 from collections.abc import Iterator
 
@@ -24,6 +28,7 @@ from pyspark.sql import functions as F
 from .common import staged
 
 SIZE = 2048
+SEARCH_STEPS = 200_000
 #: Fixed value: the vocabulary's one special token; like its own library, the encoder gives it its id wherever it stands.
 SPECIAL = "<|endoftext|>"
 PIECE_SCHEMA = "doc_id long, piece int, start long, length long, ids_crc32 long"
@@ -131,8 +136,109 @@ def best_filling(left: np.ndarray, room: int, nodes: int = 4000) -> list[int]:
     return best
 
 
+class _Steps:
+    """Steps that the search may still take."""
+
+    def __init__(self, most: int):
+        self.left = most
+
+    def spend(self) -> bool:
+        self.left -= 1
+        return self.left >= 0
+
+
+def undominated(left: np.ndarray, top: int, size: int, steps: _Steps) -> Iterator[list[int]]:
+    """Fillings of a sequence that holds ``top``, the largest of the histogram ``left`` (which still counts it), larger lengths first.
+
+    Left out are fillings to which a piece can still be added, and those in which a larger piece could stand for one or a
+    piece of at least their sum for two: what they place, such a filling does at no cost to the rest. ``left`` may change
+    between two fillings if it is restored."""
+
+    def spare(length: int, taken: list[int]) -> int:
+        return int(left[length]) - taken.count(length)
+
+    def beaten(taken: list[int], waste: int) -> bool:
+        free = left[: size + 1].copy()
+        for x in taken:
+            free[x] -= 1
+        if free[1 : waste + 1].any():
+            return True
+        rest = taken[1:]
+        if waste and any(free[x + 1 : x + waste + 1].any() for x in set(rest)):
+            return True
+        return any(free[x + y : x + y + waste + 1].any() for i, x in enumerate(rest) for y in rest[:i])
+
+    stack = [[top]]
+    while stack:
+        taken = stack.pop()
+        if not steps.spend():
+            return
+        room = size - sum(taken)
+        limit = min(room, taken[-1])
+        follow = [int(x) for x in np.flatnonzero(left[: limit + 1]) if x and spare(int(x), taken) > 0]
+        if not beaten(taken, room):
+            yield taken
+        stack.extend([*taken, x] for x in follow)
+
+
+def complete(plan: list[tuple[list[int], int]], size: int, most: int = SEARCH_STEPS) -> tuple[list[tuple[list[int], int]], bool]:
+    """A plan of the same pieces with as few sequences as the search finds, and whether none can have fewer."""
+    counts: dict[int, int] = {}
+    for filling, times in plan:
+        for x in filling:
+            counts[x] = counts.get(x, 0) + times
+    bound, best = lower_bound(counts, size), sum(times for _, times in plan)
+    if best == bound:
+        return plan, True
+    left = np.zeros(size + 1, np.int64)
+    steps = _Steps(most)
+    # a level is a sequence: what it holds now and what may be tried next (not made before the search comes back to it)
+    levels: list[list] = [[filling, None] for filling, times in plan for _ in range(times)]
+    tried: dict[bytes, int] = {}
+    while levels and steps.left > 0:
+        level = levels[-1]
+        if level[0] is not None:
+            np.add.at(left, level[0], 1)
+            level[0] = None
+        if level[1] is None:
+            level[1] = undominated(left, int(np.flatnonzero(left)[-1]), size, steps)
+        filling = next(level[1], None)
+        if filling is None:
+            levels.pop()
+            continue
+        level[0] = filling
+        np.subtract.at(left, filling, 1)
+        held = np.flatnonzero(left)
+        if not len(held):
+            if len(levels) < best:
+                best, plan = len(levels), _grouped([x for x, _ in levels])
+                if best == bound:
+                    return plan, True
+            continue
+        if len(levels) + lower_bound({int(x): int(left[x]) for x in held}, size) >= best:
+            continue
+        state = hashlib.blake2b(left.tobytes(), digest_size=16).digest()
+        if tried.get(state, best) <= len(levels):
+            continue  # these pieces were left over before, after no more sequences
+        tried[state] = len(levels)
+        levels.append([None, None])
+    return plan, steps.left > 0
+
+
+def _grouped(fillings: list[list[int]]) -> list[tuple[list[int], int]]:
+    times: dict[tuple[int, ...], int] = {}
+    for filling in fillings:
+        times[tuple(filling)] = times.get(tuple(filling), 0) + 1
+    return [(list(k), n) for k, n in times.items()]
+
+
 def pack_histogram(counts: dict[int, int], size: int = SIZE) -> list[tuple[list[int], int]]:
     """Fillings and how often each is used; every counted piece is placed exactly once."""
+    return complete(first_plan(counts, size), size)[0]
+
+
+def first_plan(counts: dict[int, int], size: int = SIZE) -> list[tuple[list[int], int]]:
+    """The incumbent: a good filling around the largest length, as often as it can be used, and so on; never gone back on."""
     left = np.zeros(size + 1, np.int64)
     for length, n in counts.items():
         left[length] += n
