@@ -9,6 +9,7 @@ part are only the rows that the first part lets through, and so on; rows that no
 from __future__ import annotations
 
 import time
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -105,28 +106,47 @@ class Synthesizer:
         self.banks: dict[int, dict[int, Rule]] = {1: atom_masks(rows, grammar, budget)}
         if grammar.shape == "blockable":
             self.leads = {m: r for m, r in self.banks[1].items() if isinstance(r, Atom) and sim(r.fn).hashable}
+        self.over: set[int] = set()  # sizes whose formulas are more than their bank may hold
         self.failed: set[tuple[int, int, int, int, bool]] = set()
 
     def bank(self, size: int) -> dict[int, Rule]:
-        """A formula for each mask of that size, of two parts from smaller banks, up to the budget's number of masks."""
+        """A formula for each mask of that size, of two parts from smaller banks, up to the number that it may hold; `parts` goes on from there."""
         if size not in self.banks:
-            smaller = set().union(*(self.bank(k) for k in range(1, size)))
             out: dict[int, Rule] = {}
-            dnf = self.grammar.shape == "dnf"
-            for i in range(1, size // 2 + 1):
-                for x, a in self.bank(i).items():
-                    if len(out) >= self.budget.max_bank or not self.budget.spend():
-                        break
-                    for y, b in self.bank(size - i).items():
-                        for mask, kind in ((x & y, And), (x | y, Or)):
-                            if mask in smaller or mask in out or mask in (x, y) or (dnf and kind is Or):
-                                continue
-                            out[mask] = kind((a, b))
-                            if len(out) >= self.budget.max_bank:
-                                break
+            for mask, rule in self._made(size):
+                if mask in out:
+                    continue
+                if len(out) >= self.budget.max_bank:
+                    self.over.add(size)
+                    break
+                out[mask] = rule
             self.banks[size] = out
         return self.banks[size]
 
+    def _made(self, size: int) -> Iterator[tuple[int, Rule]]:
+        """All formulas of that size of two parts, but for masks that a smaller bank holds; masks may come again."""
+        smaller = set().union(*(self.bank(k) for k in range(1, size)))
+        dnf = self.grammar.shape == "dnf"
+        for i in range(1, size // 2 + 1):
+            for x, a in self.parts(i):
+                if not self.budget.spend():
+                    return
+                for y, b in self.parts(size - i):
+                    for mask, kind in ((x & y, And), (x | y, Or)):
+                        if not (mask in smaller or mask in (x, y) or (dnf and kind is Or)):
+                            yield mask, kind((a, b))
+
+    def parts(self, size: int) -> Iterator[tuple[int, Rule]]:
+        """The bank of that size, and after it whatever it has no room for, made anew."""
+        bank = self.bank(size)
+        yield from bank.items()
+        if size in self.over:
+            for n, (mask, rule) in enumerate(self._made(size)):
+                if n % 64 == 0 and not self.budget.spend():
+                    return
+                if mask not in bank:
+                    yield mask, rule
+
     def solve(self, size: int) -> Rule | None:
         """A formula of exactly ``size`` atoms that is right on all rows, or None."""
         if self.grammar.shape == "blockable":
@@ -158,7 +178,7 @@ class Synthesizer:
         negative = care & ~target
         dnf = self.grammar.shape == "dnf"
         for i in range(1, size // 2 + 1):
-            for mask, a in self.bank(i).items():
+            for mask, a in self.parts(i):
                 if a.depth() > depth - 1 or (dnf and isinstance(a, Or)):
                     continue
                 if mask & target == target and ~mask & negative:  # a conjunction's first part keeps all that is wanted
@@ -169,6 +189,8 @@ class Synthesizer:
                         return Or((a, b))
                 if self.budget.stopped:
                     return None
+            if self.budget.stopped:  # no failure is proven if the parts ended for it
+                return None
         if size >= 3:
             for attr, g in self.guards.items():
                 if not care & g or not care & ~g:

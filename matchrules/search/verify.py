@@ -22,17 +22,38 @@ class Verdict:
 
 
 def _draw(seed: int, step: int, salt: int) -> F.Column:
-    return F.xxhash64("pair_id", F.lit(seed), F.lit(step), F.lit(salt))
+    return F.xxhash64(F.col("pair_id").cast("long"), *[F.lit(x).cast("long") for x in (seed, step, salt)])
 
 
-def verify_many(rules: list[Rule], scores: DataFrame, seed: int, step: int) -> list[Verdict]:
-    """Verdicts of all rules by one scan of the columns they name."""
+#: The constants of 64-bit xxHash.
+_P1, _P2, _P3, _P4, _P5 = (np.uint64(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+
+
+def draws(ids: np.ndarray, seed: int, step: int, salt: int) -> np.ndarray:
+    """What ``_draw`` gives for the ids, as an array."""
+
+    def turned(x: np.ndarray, bits: int) -> np.ndarray:
+        return (x << np.uint64(bits)) | (x >> np.uint64(64 - bits))
+
+    h = np.full(len(ids), 42, np.uint64)
+    with np.errstate(over="ignore"):
+        for part in (ids.astype(np.int64), *(np.full(len(ids), x, np.int64) for x in (seed, step, salt))):
+            h = h + _P5 + np.uint64(8)
+            h = turned(h ^ (turned(part.view(np.uint64) * _P2, 31) * _P1), 27) * _P1 + _P4
+            h = (h ^ (h >> np.uint64(33))) * _P2
+            h = (h ^ (h >> np.uint64(29))) * _P3
+            h ^= h >> np.uint64(32)
+    return h.view(np.int64)
+
+
+def verify_many(rules: list[tuple[int, Rule]], scores: DataFrame, seed: int, step: int) -> list[Verdict]:
+    """Verdicts of all rules, each with the number of its restart, by one scan of the columns they name."""
     columns = []
-    for k, rule in enumerate(rules):
+    for k, (restart, rule) in enumerate(rules):
         hit = rule.column()
         y = F.col("label")
         counts = [c.alias(f"{n}{k}") for c, n in zip(confusion_columns(hit), ("tp", "fp", "fn", "tn"), strict=True)]
-        columns += [*counts, F.min_by(F.when(y & ~hit, F.col("pair_id")), F.when(y & ~hit, _draw(seed, step, k))).alias(f"m{k}"), F.min_by(F.when(~y & hit, F.col("pair_id")), F.when(~y & hit, _draw(seed, step, k))).alias(f"w{k}")]
+        columns += [*counts, F.min_by(F.when(y & ~hit, F.col("pair_id")), F.when(y & ~hit, _draw(seed, step, restart))).alias(f"m{k}"), F.min_by(F.when(~y & hit, F.col("pair_id")), F.when(~y & hit, _draw(seed, step, restart))).alias(f"w{k}")]
     r = scores.agg(*columns).first()
     return [Verdict(Confusion(*(int(r[f"{n}{k}"]) for n in ("tp", "fp", "fn", "tn"))), r[f"m{k}"], r[f"w{k}"]) for k in range(len(rules))]
 
