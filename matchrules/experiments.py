@@ -140,14 +140,14 @@ APPLY_RULES: dict[str, tuple[Rule, ...]] = {
 }
 
 
-def apply_sides(spark: SparkSession, sf_dir: str, workload: str, n: int) -> tuple[DataFrame, DataFrame]:
-    """The first ``n`` keys of each side: the published sizes are a fixed number of pairs."""
+def apply_sides(spark: SparkSession, sf_dir: str, workload: str, n: int | None) -> tuple[DataFrame, DataFrame]:
+    """The first ``n`` keys of each side (the published sizes are a fixed number of pairs), or both sides whole."""
+    first = lambda side: side if n is None else side.orderBy("id").limit(n)
     if workload == "documents":
         rows = texts.document_records(spark.read.parquet(f"{sf_dir}/documents.parquet")).select("id", "l1", "l2")
-        side = rows.orderBy("id").limit(n)
-        return side, side
+        return first(rows), first(rows)
     part = spark.read.parquet(f"{sf_dir}/part.parquet")
-    return parts.left_records(part).orderBy("id").limit(n), parts.right_records(part).orderBy("id").limit(n)
+    return first(parts.left_records(part)), first(parts.right_records(part))
 
 
 def application(spark: SparkSession, sf_dir: str, workload: str, n: int = 600, with_model: bool = False) -> DataFrame:
@@ -175,6 +175,29 @@ def application(spark: SparkSession, sf_dir: str, workload: str, n: int = 600, w
     return spark.createDataFrame(rows, "workload string, pairs long, rule int, way string, compared long, matches long, recall double, seconds double")
 
 
+def application_whole(spark: SparkSession, sf_dir: str, workload: str) -> DataFrame:
+    """workload, pairs, rule, way, compared, matches, recall, seconds over whole tables: buckets against the lossless join."""
+    left, right = (x.persist() for x in apply_sides(spark, sf_dir, workload, None))
+    total = left.count() * right.count()
+    rows = []
+    for k, rule in enumerate(APPLY_RULES[workload], 1):
+        found, compared, seconds = {}, {}, {}
+        for way, how, match in (("lossless", "prefix", apply.match_lossless), ("buckets", "buckets", apply.match_bucketed)):
+            began = time.perf_counter()
+            found[way] = match(left, right, rule).persist()
+            found[way].count()
+            seconds[way] = time.perf_counter() - began
+            compared[way] = apply.candidates(left, right, rule, how).count()
+        met = apply.compare_matches(found["lossless"], found["buckets"]).first()
+        rows.append((workload, total, k, "lossless", compared["lossless"], met["both"] + met["only_a"], 1.0, seconds["lossless"]))
+        rows.append((workload, total, k, "buckets", compared["buckets"], met["both"] + met["only_b"], met["recall"], seconds["buckets"]))
+        for x in found.values():
+            x.unpersist()
+    left.unpersist()
+    right.unpersist()
+    return spark.createDataFrame(rows, "workload string, pairs long, rule int, way string, compared long, matches long, recall double, seconds double")
+
+
 def run(x_id: str, spark: SparkSession, sf_dir: str, **options: object) -> DataFrame:
     """An experiment by its number in the survey."""
     ours, short = ["search", "composed", "voted"], ["tree3", "tree4"]

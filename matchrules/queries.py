@@ -294,6 +294,11 @@ def match_equi_key(spark: SparkSession, sf_dir: str) -> DataFrame:
     return apply.match_equi(*_sides(spark, sf_dir), And((EQ_PRICE, EQ_KIND, NAME)))
 
 
+def match_length_range_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As match_length_range, whose SQL is of one brand, over both whole relations."""
+    return apply.match_range(*_sides(spark, sf_dir), And((EQ_BRAND, EQ_PRICE)), "name", 2)
+
+
 def match_length_range(spark: SparkSession, sf_dir: str) -> DataFrame:
     l, r = _sides(spark, sf_dir)
     return apply.match_range(l, r.where("brand = 'Brand#11'"), And((EQ_BRAND, EQ_PRICE)), "name", 2)
@@ -368,14 +373,16 @@ def learn_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def learn_combined(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """method, f, atoms, rule of the search, its composition (read once and any table) and its vote, and the naive way."""
+    """method, f, atoms, rule and stop (of each restart) of the search, its composition (read once and any table) and its vote,
+    and the naive way."""
     matrix = Matrix.of(_parts_scores(spark, sf_dir))
     found = learn_rule(matrix, Grammar(5, 4), max_steps=15, restarts=3)
     rules = [c.rule for c in top_rules(found.candidates, 10)]
     made = {"search": (found.rule, found.confusion), "composed": compose(rules, matrix, 3), "composed_any": compose(rules, matrix, 2, "any"), "voted": vote(rules, matrix, 5)}
-    plain = learn_naive(matrix, Grammar(2, 2), max_enumerated=200)
+    plain = learn_naive(matrix, Grammar(2, 2), max_enumerated=None)
     made["naive"] = (plain.rule, plain.confusion)
-    return spark.createDataFrame([(n, float(c.f), r.atom_count(), r.pretty()) for n, (r, c) in made.items()], "method string, f double, atoms int, rule string")
+    stops = {n: ", ".join(s for _, s in sorted((plain if n == "naive" else found).stops.items())) for n in made}
+    return spark.createDataFrame([(n, float(c.f), r.atom_count(), r.pretty(), stops[n]) for n, (r, c) in made.items()], "method string, f double, atoms int, rule string, stop string")
 
 
 def template_tuned(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -433,19 +440,32 @@ SPACE_SQL = """SELECT kind, CAST(item AS INTEGER) AS item, CAST(value AS BIGINT)
  ('threshold', 0, 478), ('threshold', 1, NULL), ('threshold', 2, 1300), ('threshold', 3, NULL), ('threshold', 4, NULL), ('threshold', 5, 1199)) AS t(kind, item, value)"""
 
 
-# --- experiments (reduced steps), extensions, streams ---
+# --- experiments, extensions, streams ---
 
 
 def accuracy_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return experiments.accuracy(spark, sf_dir, "parts", ["search", "composed", "tree3", "tree4", "template"], n_folds=2, functions=("equal", "jaccard_g2"), steps=8, restarts=2).drop("seconds")
+    return experiments.accuracy(spark, sf_dir, "parts", ["search", "composed", "tree3", "tree4", "template"], functions=names()).drop("seconds")
 
 
 def application_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return experiments.application(spark, sf_dir, "parts", 600).drop("seconds")
+    return experiments.application_whole(spark, sf_dir, "parts").drop("seconds")
 
 
 def application_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return experiments.application(spark, sf_dir, "documents", 600).drop("seconds")
+    return experiments.application_whole(spark, sf_dir, "documents").drop("seconds")
+
+
+def _first_keys_query(workload: str, n: int) -> Query:
+    """The published sizes: the first ``n`` keys of each side, with all pairs beside."""
+    return lambda spark, sf_dir: experiments.application(spark, sf_dir, workload, n).drop("seconds")
+
+
+def learning_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return experiments.run("X-11", spark, sf_dir)
+
+
+def ablations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return experiments.run("X-15", spark, sf_dir)
 
 
 def passages_in_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -522,6 +542,7 @@ _WITH_SQL: dict[str, tuple[Query, str | Callable[[], str]]] = {
     "fold_metrics": (fold_metrics, fold_metrics_sql), "cube_report": (cube_report, cube_report_sql), "rollup_report": (rollup_report, rollup_report_sql), "top_fixed_rules": (top_fixed_rules, top_fixed_rules_sql),
     "match_lossless": (match_lossless, lambda: _match_sql(ALL_PAIRS, _MET)), "match_all_fixed": (match_all_fixed, lambda: _match_sql(ALL_PAIRS, _MET)), "match_equi_key": (match_equi_key, lambda: _match_sql(And((EQ_PRICE, EQ_KIND, NAME)), _EQUI)),
     "match_length_range": (match_length_range, lambda: _match_sql(And((EQ_BRAND, EQ_PRICE)), "l JOIN r ON l.brand = r.brand", "r.brand = 'Brand#11' AND abs(length(l.name) - length(r.name)) <= 2")),
+    "match_length_range_all": (match_length_range_all, lambda: _match_sql(And((EQ_BRAND, EQ_PRICE)), "l JOIN r ON l.brand = r.brand AND l.price = r.price", "abs(length(l.name) - length(r.name)) <= 2")),
     "unmatched_parts": (unmatched_parts, lambda: f"WITH {parts.SQL.strip()} SELECT id, name FROM l WHERE id NOT IN (SELECT l_id FROM ({_match_sql(And((EQ_PRICE, EQ_KIND, NAME)), _EQUI)}))"),
     "best_match_per_record": (best_match_per_record, best_match_per_record_sql), "gold_documents": (gold_documents, lambda: _gold("documents", "doc_id", "text")), "learned_rule_eval": (learned_rule_eval, learned_rule_eval_sql),
     "space_and_thresholds": (space_and_thresholds, SPACE_SQL), "passages_in_documents": (passages_in_documents, PASSAGES_SQL), "events_near_in_time": (events_near_in_time, EVENTS_SQL), "event_windows": (event_windows, WINDOWS_SQL),
@@ -533,8 +554,9 @@ _WITHOUT_SQL: dict[str, Query] = {
     **{f"scores_{f}": _function_query(f) for f in OTHER_FUNCTIONS},
     **{f.__name__: f for f in (
         pairs_document_stats, pairs_page_stats, gold_pages, match_bucketed, bucket_recall, learn_search, learn_trace, learn_combined, template_tuned, baseline_trees, baseline_ensembles, worked_example,
-        accuracy_parts, application_parts, application_documents, vector_classes, learn_and_apply,
+        accuracy_parts, application_parts, application_documents, learning_curve, ablations, vector_classes, learn_and_apply,
     )},
+    **{f"application_{w}_{n}": _first_keys_query(w, n) for w in ("parts", "documents") for n in (600, 900)},
 }
 
 

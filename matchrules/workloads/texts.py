@@ -43,8 +43,8 @@ def shingle_pairs(texts: DataFrame, like: float = 0.5, words: int = 3) -> DataFr
 
 def document_records(docs: DataFrame) -> DataFrame:
     lines = F.split("text", "\n")
-    line = lambda i: F.nullif(F.substring(F.get(lines, F.lit(i)), 1, 80), F.lit(""))
-    last = F.when(F.size(lines) > 3, F.nullif(F.substring(F.element_at(lines, -1), 1, 80), F.lit("")))
+    line = lambda i: F.nullif(F.get(lines, F.lit(i)), F.lit(""))
+    last = F.when(F.size(lines) > 3, F.nullif(F.element_at(lines, -1), F.lit("")))
     found = lambda p: F.nullif(F.regexp_extract("text", p, 0), F.lit(""))
     return docs.where(F.col("text").isNotNull()).select(
         F.col("doc_id").alias("id"), "lang", "source", F.col("n_chars").cast("string").alias("n"), line(0).alias("l1"), line(1).alias("l2"), line(2).alias("l3"), last.alias("ll"),
