@@ -7,7 +7,8 @@ cross-entropy per letter wins; a rejection limit for each language comes from te
 
 Defined cases: null texts and texts without a letter get `und` and score 0; null languages, and null ids' rows like all
 others by their remainder, are handled as given; repeated rows count and are scored as often as they stand; with nothing
-to learn from every text gets `und`; letters beyond the basic plane share one symbol.
+to learn from every text gets `und`; letters beyond the basic plane share one symbol, other symbols there (such as emoji) are
+no letters; of more than LANGUAGES distinct languages the most frequent ones are learned.
 """
 
 from __future__ import annotations
@@ -25,6 +26,8 @@ from .textstats import code_points
 
 ORDER = 4
 ROWS_PER_LANGUAGE = 1500
+#: Most languages that are learned: the models have a column for each.
+LANGUAGES = 1000
 _LETTER: list[np.ndarray] = []
 
 
@@ -34,9 +37,11 @@ def letters_of(text: str) -> np.ndarray:
         _LETTER.append(np.fromiter((chr(c).isalpha() for c in range(0x10000)), bool, 0x10000))
     codes = code_points(text.lower())
     beyond = codes > 0xFFFF
+    keep = _LETTER[0][np.where(beyond, 0, codes)]
     if beyond.any():
+        kinds, at = np.unique(codes[beyond], return_inverse=True)
+        keep[beyond] = np.fromiter((chr(c).isalpha() for c in kinds.tolist()), bool, len(kinds))[at]
         codes = np.where(beyond, 0xE000, codes)
-    keep = _LETTER[0][codes] | (codes == 0xE000)
     if not keep.any():
         return np.zeros(0, np.uint64)
     codes = np.where(keep, codes, 32)
@@ -204,9 +209,10 @@ def _training_rows(docs: DataFrame, modulus: int, left_out: int, rows: int) -> D
     """Bounded, hash-chosen rows of each language, among those whose remainder is not ``left_out``; fold 0 is held back."""
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (remainder(modulus) != left_out))
     known = known.select("doc_id", "text", F.col("lang").cast("string").alias("lang"))
-    share = known.groupBy("lang").count().select(F.col("lang").alias("name"), (F.lit(float(rows)) / F.col("count") * (1 << 30)).cast("long").alias("cut"))
+    share = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(LANGUAGES)
+    share = share.select(F.col("lang").alias("name"), (F.lit(float(rows)) / F.col("count") * (1 << 30)).cast("long").alias("cut"))
     draw = F.pmod(F.xxhash64("doc_id", F.lit(10)), F.lit(1 << 30))
-    # one row for each language: the side that is broadcast is bounded by the number of languages
+    # one row for each language: the side that is broadcast has at most LANGUAGES rows
     chosen = known.join(F.broadcast(share), (F.col("lang") == F.col("name")) & (draw < F.col("cut")))
     return chosen.select("doc_id", "text", "lang", F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(5)).cast("int").alias("fold"))
 
