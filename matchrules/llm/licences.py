@@ -42,7 +42,7 @@ def words_of(text: str) -> list[bytes]:
 
 
 class LicenceAutomaton:
-    """Generalised suffix automaton of several token sequences, with the end places of each state by sequence."""
+    """Generalised suffix automaton of several token sequences, with all end places of each state by sequence."""
 
     def __init__(self, sequences: list[list[bytes]], phrases: int):
         self.sequences = sequences
@@ -52,16 +52,16 @@ class LicenceAutomaton:
                 self.ids.setdefault(w, len(self.ids) + 1)
         self.next: list[dict[int, int]] = [{}]
         self.link, self.length = [-1], [0]
-        self.ends: list[dict[int, int]] = [{}]
+        self.ends: list[dict[int, tuple[int, ...]]] = [{}]
         for k, s in enumerate(sequences):
             last = 0
             for at, w in enumerate(s):
                 last = self._extend(last, self.ids[w])
-                self.ends[last].setdefault(k, at)
+                self.ends[last][k] = (*self.ends[last].get(k, ()), at)
         for state in sorted(range(1, len(self.link)), key=lambda v: -self.length[v]):
-            for k, at in self.ends[state].items():
+            for k, places in self.ends[state].items():
                 known = self.ends[self.link[state]]
-                known[k] = min(at, known.get(k, at))
+                known[k] = tuple(sorted({*places, *known.get(k, ())}))
         own: dict[int, list[int]] = {}
         for k in range(phrases):
             state = 0
@@ -172,21 +172,26 @@ class LicenceScanner:
         return out
 
     def _chains(self, matches: list[tuple[int, int, int]]) -> list[tuple[int, float, int, int]]:
-        """Per template its best chain: template, share of its words covered, first and last word in the text."""
+        """Per template its best chain: template, share of its words covered, first and last word in the text.
+
+        A match may follow another that ends before it does, at most ``gap`` words before it begins, in the text and in the
+        template. Matches come in rising order of their ends and never begin before an earlier one, so those that a match may
+        follow are the latest ones, down to the first that ends too early; all of them are tried."""
         by_template: dict[int, list[tuple[int, int, int, int]]] = {}
         for state, size, end in matches:
-            for k, at in self.automaton.ends[state].items():
+            for k, places in self.automaton.ends[state].items():
                 if k >= self.phrases:
-                    by_template.setdefault(k, []).append((end - size + 1, end, at - size + 1, at))
+                    by_template.setdefault(k, []).extend((end - size + 1, end, at - size + 1, at) for at in places)
         found = []
         for k, parts in sorted(by_template.items()):
-            parts.sort()
             best: list[tuple[int, int, int, int]] = []  # covered words, first word, last word, template end
-            top = (0, 0, 0)
+            low, top = 0, (0, 0, 0)
             for b, e, tb, te in parts:
+                while low < len(best) and b - best[low][2] > self.gap:
+                    low += 1
                 covered, first = te - tb + 1, b
-                for c, f, last, t_last in best[-16:]:  # only near predecessors can be within the gap
-                    if last < e and b - last <= self.gap and te > t_last and tb - t_last <= self.gap:
+                for c, f, last, t_last in best[low:]:
+                    if last < e and te > t_last and tb - t_last <= self.gap:
                         extra = min(te - t_last, te - tb + 1, e - last)
                         if c + extra > covered:
                             covered, first = c + extra, f
