@@ -7,7 +7,8 @@ they share in one order: the longest chain whose places rise in both, the n-th o
 
 Defined cases: null text is the empty text, whose fingerprint is empty; texts of less than K characters have one anchor,
 the whole text; the likeness of two empty fingerprints is 1, of an empty one and another 0; documents of equal id stand
-in the order of their texts' hashes; the next of the last document is the first, which for a lone document is itself.
+in the order of their texts' hashes; the next of the last document is the first, which for a lone document is itself; equal
+rows that follow each other are fingerprinted once.
 """
 
 from __future__ import annotations
@@ -19,13 +20,15 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 from pyspark.ml.feature import Bucketizer
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .textstats import code_points
 
 K, S = 24, 8
 ROWS_PER_RANGE = 500
+#: Most ranges that the rows are dealt into, which bounds what the driver holds.
+MOST_RANGES = 100_000
 #: Rows are handed on in frames of about so many characters of fingerprints; none is cut.
 OUT_CHARS = 32_000_000
 _MULTIPLIER = 0x9E3779B97F4A7C15
@@ -122,24 +125,29 @@ def edited(text: str, following: str) -> str:
     return text[: len(text) - cut] + following[:cut]
 
 
-def neighbours(docs: DataFrame, rows_per_range: int = ROWS_PER_RANGE) -> DataFrame:
+def _order_key() -> Column:
+    """A number that rises with (id, hash of the text), nulls first: rows of one id are spread over it by their texts."""
+    share = F.xxhash64("text").cast("double") / 2.0**64 + 0.5
+    return F.coalesce(F.col("doc_id").cast("double") + share, (share - 2) * 1e300)
+
+
+def neighbours(docs: DataFrame, rows_per_range: int = ROWS_PER_RANGE, most: int = MOST_RANGES) -> DataFrame:
     """doc_id, text, rng, tail, in ranges of rising ids; each range ends with a copy (tail) of the row that follows it.
 
-    Only the ranges' limits and first ids reach the driver, which are fewer than rows by the factor ``rows_per_range``."""
+    Spark deals the order keys (without texts) into ranges; the least key of each is all that reaches the driver, so at most
+    ``most`` numbers whatever the input. With more rows the ranges grow, and their rows are streamed."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    rows = rows.withColumn("at", F.coalesce(F.col("doc_id").cast("double"), F.lit(float("-1e300"))))
-    total = rows.count()
-    parts = max(1, total // rows_per_range)
-    cuts = sorted(set(rows.approxQuantile("at", [k / parts for k in range(1, parts)], 0.2 / parts))) if parts > 1 else []
-    splits = [float("-inf"), *[c for c in cuts if c > -1e299], float("inf")]
-    if len(splits) > 2:
+    rows = rows.withColumn("at", _order_key())
+    parts = min(max(1, rows.count() // rows_per_range), most)
+    dealt = rows.select("at").repartitionByRange(parts, "at").groupBy(F.spark_partition_id()).agg(F.min("at").alias("first"))
+    firsts = sorted(r["first"] for r in dealt.collect())
+    if len(firsts) > 1:
+        splits = [float("-inf"), *firsts[1:], float("inf")]
         rows = Bucketizer(splits=splits, inputCol="at", outputCol="rng_d").transform(rows).withColumn("rng", F.col("rng_d").cast("int"))
     else:
         rows = rows.withColumn("rng", F.lit(0))
-    firsts = [(r["rng"], r["first"]) for r in rows.groupBy("rng").agg(F.min("at").alias("first")).orderBy("rng").collect()]
-    copies = [(at, firsts[k - 1][0]) for k, (_, at) in enumerate(firsts)]  # the first row of all follows the last range
-    spark = docs.sparkSession
-    copy_to = spark.createDataFrame(copies or [(0.0, 0)], "first double, to int")
+    copies = [(at, (k - 1) % len(firsts)) for k, at in enumerate(firsts)]  # the first row of all follows the last range
+    copy_to = docs.sparkSession.createDataFrame(copies or [(0.0, 0)], "first double, to int")  # one row for each range
     tails = rows.join(F.broadcast(copy_to), F.col("at") == F.col("first")).select("doc_id", "text", F.col("to").alias("rng"), F.lit(True).alias("tail"))
     both = rows.select("doc_id", "text", "rng", F.lit(False).alias("tail")).unionByName(tails)
     return both.repartition("rng").sortWithinPartitions("rng", "tail", F.col("doc_id").asc_nulls_first(), F.xxhash64("text"), "text")
@@ -156,11 +164,11 @@ def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for doc_id, text, rng, tail in zip(pdf["doc_id"], pdf["text"], pdf["rng"], pdf["tail"], strict=True):
             if held is None and tail:
                 continue  # a later one of several rows that share a range's first id
-            own = fingerprint(text)
+            own = held[3] if held is not None and held[1] == text else fingerprint(text)
             if held is not None:
                 changed = edited(held[1], text)
                 raw = changed.encode("utf-8", "surrogatepass")
-                mark = fingerprint(changed)
+                mark = own if changed == text else fingerprint(changed)
                 if written > OUT_CHARS:
                     yield pd.DataFrame(out, columns=names).astype({"doc_id": "Int64"})
                     out, written = [], 0
