@@ -6,7 +6,8 @@ child by the child's tag. Messages go up to the root and down again, and runs of
 half form the main text. Potentials are smoothed counts over labelled pages; `labelled_pages` makes a fixed set of them by
 rule, in which containers of known kind are marked, and users may add their own marked pages.
 
-Defined cases: null or empty html gives the empty text; text outside any element hangs on the root; unclosed, misnested and
+Defined cases: null or empty html gives the empty text; text outside any element hangs on the root, and is all main text if
+there is no element; unclosed, misnested and
 unknown tags are taken as browsers do in the common cases; repeated rows are extracted once each; a null page id stays null.
 """
 
@@ -16,7 +17,7 @@ import math
 import random
 import re
 from collections import Counter, defaultdict
-from collections.abc import Iterator
+from collections.abc import Container, Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
 from html import unescape
@@ -38,6 +39,8 @@ _RAW = frozenset("script style textarea title xmp iframe noembed noframes".split
 _UNSEEN = frozenset("head script style textarea title template noscript svg select iframe object canvas video audio datalist".split())
 _CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre section summary table ul".split())
 _CLOSES = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "tbody": ("thead", "tbody", "tr", "td", "th"), "tfoot": ("thead", "tbody", "tr", "td", "th"), "option": ("option",), "body": ("head",)}
+#: Elements that say nothing of what they hold.
+_GENERIC = frozenset("#text div section center table tbody tr td p h1 h2 h3 h4 h5 h6 ul ol li dl dt dd blockquote pre figure figcaption hgroup details summary address fieldset".split())
 _WALL = frozenset(("table", "ul", "ol", "dl", "div", "section", "article", "select", "menu"))
 
 
@@ -151,8 +154,9 @@ def parse(html: str) -> Tree:
     return tree
 
 
-def _observations(tree: Tree) -> list[tuple[str, ...]]:
-    """Discrete observations of every node: kind, words of its names, length, link share, number of parts."""
+def _observations(tree: Tree, known: Container[str] | None = None) -> list[tuple[str, ...]]:
+    """Discrete observations of every node: kind, words of its names, length, link share, number of parts, and of text
+    whether its surroundings say anything; ``known`` holds the observations of words that do (word:...), all do without it."""
     n = len(tree.tag)
     chars, linked, runs = [0] * n, list(tree.linked), [0] * n
     for v in range(n - 1, -1, -1):
@@ -162,6 +166,9 @@ def _observations(tree: Tree) -> list[tuple[str, ...]]:
             chars[p] += chars[v]
             linked[p] += linked[v]
             runs[p] += runs[v]
+    plain = [True] * n  # nothing on the way from the body has a name or a tag that says what it is
+    for v in range(1, n):
+        plain[v] = plain[tree.parent[v]] and (tree.tag[v] in ("html", "body") or tree.tag[v] in _GENERIC and not any(known is None or f"word:{w}" in known for w in tree.words[v]))
     out = []
     for v in range(n):
         c = chars[v]
@@ -172,7 +179,7 @@ def _observations(tree: Tree) -> list[tuple[str, ...]]:
         kind = "t" if tree.tag[v] == "#text" else "e"
         out.append((
             f"tag:{tree.tag[v]}", *[f"word:{w}" for w in tree.words[v]], f"{kind}len:{min(int(math.log2(c + 1)) // 2, 6)}",
-            f"{kind}link:{0 if share == 0 else 1 + int(share * 2.99)}", f"{kind}runs:{min(int(math.log2(runs[v] + 1)), 4)}",
+            f"{kind}link:{0 if share == 0 else 1 + int(share * 2.99)}", f"{kind}runs:{min(int(math.log2(runs[v] + 1)), 4)}", *([f"plain:{plain[v]}"] if kind == "t" else ()),
         ))
     return out
 
@@ -203,7 +210,7 @@ class ContentModel:
         n = len(tree.tag)
         up: list[list[float]] = []
         shared = _shared(tree)
-        for seen in _observations(tree):
+        for seen in _observations(tree, self.unary):
             a = b = c = 0.0
             for o in seen:
                 if x := self.unary.get(o):
@@ -239,6 +246,8 @@ class ContentModel:
         if not html:
             return ""
         tree = parse(html)
+        if all(tag in ("#root", "#text") for tag in tree.tag):  # a text without any element
+            return " ".join(t for t in tree.text if t)
         found = self.marginals(tree)
         return " ".join(t for t, tag, p in zip(tree.text, tree.tag, found, strict=True) if tag == "#text" and p > 0.5)
 
@@ -264,11 +273,13 @@ def train(pages: list[str], smooth: float = 0.5) -> ContentModel:
     total = [0, 0, 0]
     edges: dict[str, Counter] = defaultdict(Counter)
     root = Counter()
-    for html in pages:
-        tree = parse(html)
+    trees = [parse(html) for html in pages]
+    names = Counter(f"word:{w}" for tree in trees for words in tree.words for w in words)
+    known = {w for w, n in names.items() if n >= 3}
+    for tree in trees:
         state = states_of(tree)
         root[state[0]] += 1
-        for v, obs in enumerate(_observations(tree)):
+        for v, obs in enumerate(_observations(tree, known)):
             total[state[v]] += 1
             seen[state[v]].update(obs)
             if v:
@@ -276,7 +287,7 @@ def train(pages: list[str], smooth: float = 0.5) -> ContentModel:
                     edges[key][state[tree.parent[v]], state[v]] += 1
     unary = {}
     for o in set().union(*seen):
-        if o.startswith("word:") and sum(c[o] for c in seen) < 3:
+        if o.startswith("word:") and o not in known:
             continue
         weight = 1.0 if o.startswith(("word:", "tag:")) else _FAINT
         unary[o] = tuple(weight * math.log((seen[s][o] + smooth) / (total[s] + 2 * smooth)) for s in range(3))
@@ -320,6 +331,8 @@ def _aside(r: random.Random) -> str:
     """One region that isn't main text."""
     kind = r.randrange(10)
     text = _prose(r, r.randint(1, 3))
+    if r.random() < 0.06:  # nothing but its links or its shortness tells
+        return f'<div data-main="0">{r.choice((_link_list(r), _link_list(r), f"&copy; {_sentence(r, 2)}", _sentence(r, 1)))}</div>'
     if kind == 0:
         return f'<nav data-main="0">{_link_list(r)}</nav>'
     if kind == 1:
@@ -332,10 +345,10 @@ def _aside(r: random.Random) -> str:
         return f'<form data-main="0" action="/f"><label>{_sentence(r, 2)}</label><input name="q"><p>{text}</p></form>'
     if kind in (5, 6):
         items = "".join(r.choice(("<li>{}</li>", "<div class='comment'><p>{}</p></div>", "<p>{}</p>", "<article class='comment'><p>{}</p></article>")).format(_prose(r, r.randint(1, 4))) for _ in range(r.randint(1, 5)))
-        return f'<{(t := r.choice(("div", "section", "ol", "ul")))} data-main="0" {r.choice(("class", "id"))}="{r.choice(_COMMENT_NAMES)}">{r.choice(("", "<h3>Bafo</h3>", "<h2>Lira</h2>"))}{items}</{t}>'
+        return f'<{(t := r.choice(("div", "div", "div", "section", "ol", "ul")))} data-main="0" {r.choice(("class", "id"))}="{r.choice(_COMMENT_NAMES)}">{r.choice(("", "<h3>Bafo</h3>", "<h2>Lira</h2>"))}{items}</{t}>'
     name = r.choice(_SIDE_NAMES)
     inner = r.choice((text, f"<p>{text}</p>", _link_list(r), f"<span>{text}</span><a href='#'>{_sentence(r, 1)}</a>", f"<h4>{_sentence(r, 2)}</h4>{_link_list(r)}", f"<p>{_prose(r, 4)}</p>"))
-    return f'<{(t := r.choice(("div", "div", "div", "section", "p", "ul")))} data-main="0" {r.choice(("class", "id", "role"))}="{name}">{inner}</{t}>'
+    return f'<{(t := r.choice(("div", "div", "div", "div", "section", "p", "ul")))} data-main="0" {r.choice(("class", "id", "role"))}="{name}">{inner}</{t}>'
 
 
 def _main(r: random.Random) -> str:
@@ -348,28 +361,44 @@ def _main(r: random.Random) -> str:
         parts.append(r.choice(("<p>{}</p>", "<p>{}</p>", "<p>{}</p>", "<p>{}", "<p><b>{}<br>", "<div>{}</div>", "<h2>{}</h2>", "<blockquote>{}</blockquote>", "<ul><li>{}</li><li>Rosa li.</li></ul>", "<pre>{}</pre>", "<table><tr><td>{}</td><td>mo</td></tr></table>", "<section><p>{}</p></section>")).format(text))
         if r.random() < 0.12:
             parts.append(_aside(r))
+    kind = r.random()
+    if kind < 0.15:  # right in the body, or in whatever stands around
+        return "".join(_marked(x) for x in parts)
     inner = "".join(parts)
     if r.random() < 0.3:
         inner = f'<div class="{r.choice(_MAIN_NAMES)}">{inner}</div>'
-    kind = r.random()
-    if kind < 0.45:
+    if kind < 0.5:
         return f'<article data-main="1">{inner}</article>'
     if kind < 0.65:
         return f'<main data-main="1">{inner}</main>'
-    if kind < 0.9:
+    if kind < 0.8:
         return f'<{(t := r.choice(("div", "div", "section")))} data-main="1" {r.choice(("class", "id"))}="{r.choice(_MAIN_NAMES)}">{inner}</{t}>'
-    return f'<div data-main="1">{inner}</div>'
+    if kind < 0.88:
+        return f'<{(t := r.choice(("div", "section")))} data-main="1" {r.choice(("class", "id"))}="{_sentence(r, 1).strip(".?!").lower()}">{inner}</{t}>'
+    if kind < 0.91:
+        return f'<table data-main="1"><tr><td>{inner}</td></tr></table>'
+    t = r.choice(("div", "div", "section", "center"))
+    inner = r.choice((inner, inner, f"<div>{inner}</div>", f"<section>{inner}</section>", f"<div><div>{inner}</div></div>"))
+    return f'<{t} data-main="1">{inner}</{t}>'
+
+
+def _marked(part: str) -> str:
+    """A part with the mark of main text on its own element, unless that has one."""
+    return part if "data-main" in part.partition(">")[0] else re.sub(r"^<(\w+)", r'<\1 data-main="1"', part)
 
 
 def labelled_pages(pages: int = 1200, seed: int = 4) -> list[str]:
     """Marked training pages: a head, regions around one main text, in the orders and wrappings in which pages have them."""
     r = random.Random(seed)
-    out = []
+    out = [f'<body data-main="1">{_prose(r, r.randint(1, 6))}' for _ in range(pages // 60)]  # text without any block
     for _ in range(pages):
         before, after = ("".join(_aside(r) for _ in range(r.randint(0, 4))) for _ in range(2))
         body = f"{before}{_main(r)}{after}"
-        if r.random() < 0.3:
-            body = f'<div class="{r.choice(("wrapper", "container", "page", "layout", "row"))}">{body}</div>'
+        wrapped = r.random()
+        if wrapped < 0.25:
+            body = f'<div class="{r.choice(("wrapper", "wrap", "container", "page", "layout", "row", "inner"))}">{body}</div>'
+        elif wrapped < 0.4:
+            body = f"<div>{body}</div>"
         out.append(f'<!DOCTYPE html><html><head><title>x</title><script>var a="</p>";</script></head><body data-main="0">{body}' + r.choice(("</body></html>", "")))
     return out
 
