@@ -7,7 +7,9 @@ allows. If it needs more sequences than the lower bound, bin completion goes bac
 fillings around the largest remaining length are branched on, and a branch ends when its sequences and the bound of what is
 left reach the incumbent, until the bound is met or nothing is left to try. Packing is NP-hard, so the search ends after
 SEARCH_STEPS at the latest and tells whether its plan is proven least; every piece is placed in any case. Pieces then find
-their place by rank within their length; ranks are counted in hashed groups, so no length meets in one task.
+their place by rank within their length; ranks are counted in hashed groups, and the groups in blocks, so no length meets in
+one task. The first incumbent is greedy: its fillings are searched with at most 4000 nodes of 24 branches, which bounds its
+time; the search that follows knows no such limit but SEARCH_STEPS.
 
 Defined cases: null text is packed as the empty text (its one closing id); repeated rows are packed once each; an empty
 table gives no rows; extra columns are ignored.
@@ -17,8 +19,10 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import math
 import zlib
 from collections.abc import Iterator
+from pathlib import Path
 
 import numpy as np
 import pandas as pd
@@ -42,26 +46,44 @@ def tokenizer_files(name: str = "byte_bpe_50k") -> tuple[str, str]:
 
 
 class TextEncoder:
-    """Byte-pair ids of whole texts as little-endian 32-bit bytes, from the vocabulary given as ranks."""
+    """Byte-pair ids of whole texts as little-endian 32-bit bytes, from the vocabulary given as ranks.
 
-    def __init__(self, ranks_path: str):
+    Ids are those of the ``tokenizers`` library. The coder that is used first gives the same ids in a sixth of the time, but
+    fails on some texts (long runs of white space); those are left to that library itself, read from ``vocabulary_path``."""
+
+    def __init__(self, ranks_path: str, vocabulary_path: str | None = None):
         from matchrules import _tokenizer_assets as public
         import tiktoken
 
         with open(ranks_path, "rb") as lines:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
+        self._vocabulary_path = vocabulary_path or str(Path(ranks_path).with_suffix(".json"))
+        self._plain = None
         self._coder = tiktoken.Encoding("ranks", pat_str=public.PATTERN, mergeable_ranks=ranks, special_tokens={SPECIAL: len(ranks)})
 
     def encode(self, text: str) -> bytes:
-        return self._coder.encode_to_numpy(text, allowed_special="all").astype("<u4", copy=False).tobytes() if text else b""
+        if not text:
+            return b""
+        try:
+            ids = self._coder.encode_to_numpy(text, allowed_special="all")
+        except Exception:  # whatever stops it, the ids are found the plain way
+            ids = self.encode_plain(text)
+        return ids.astype("<u4", copy=False).tobytes()
+
+    def encode_plain(self, text: str) -> np.ndarray:
+        if self._plain is None:
+            from tokenizers import Tokenizer
+
+            self._plain = Tokenizer.from_file(self._vocabulary_path)
+        return np.array(self._plain.encode(text, add_special_tokens=False).ids, "<u4")
 
 
-def pieces(docs: DataFrame, ranks_path: str, size: int = SIZE, closing: int = 0) -> DataFrame:
+def pieces(docs: DataFrame, ranks_path: str, size: int = SIZE, closing: int = 0, vocabulary_path: str | None = None) -> DataFrame:
     """One row per piece of every document, with the checksum of its ids."""
     end = np.asarray([closing], "<u4").tobytes()
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encoder = TextEncoder(ranks_path)
+        encoder = TextEncoder(ranks_path, vocabulary_path)
         for pdf in batches:
             rows = []
             for doc_id, text in zip(pdf["doc_id"], pdf["text"], strict=True):
@@ -273,6 +295,19 @@ def _places(plan: list[tuple[list[int], int]]) -> np.ndarray:
     return np.array(sorted(rows), np.int64).reshape(-1, 5)
 
 
+def _before(counted: DataFrame, width: int) -> DataFrame:
+    """length, grp, before: how many pieces of the length earlier groups hold.
+
+    Groups are summed in blocks of ``width``, then within them, so that no window sees more than about the square root of the
+    number of groups."""
+    earlier = lambda column, by: F.coalesce(F.sum(column).over(by.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    rows = counted.withColumn("block", F.floor(F.col("grp") / width))
+    blocks = rows.groupBy("length", "block").agg(F.sum("count").alias("held"))
+    blocks = blocks.select("length", "block", earlier("held", Window.partitionBy("length").orderBy("block")).alias("block_start"))
+    inner = rows.select("length", "grp", "block", earlier("count", Window.partitionBy("length", "block").orderBy("grp")).alias("start"))
+    return inner.join(blocks, ["length", "block"]).select("length", "grp", (F.col("block_start") + F.col("start")).alias("before"))
+
+
 def pack(docs: DataFrame, ranks_path: str | None = None, size: int = SIZE, group_rows: int = 1000) -> DataFrame:
     """PIECE_SCHEMA plus sequence_id and offset for every piece of ``docs``."""
     made = staged(pieces(docs, ranks_path or tokenizer_files()[1], size), "pieces")
@@ -283,9 +318,9 @@ def pack(docs: DataFrame, ranks_path: str | None = None, size: int = SIZE, group
     # at most `size` lengths reach the driver; the counts by group stay distributed
     histogram = {int(r["length"]): int(r["n"]) for r in counted.groupBy("length").agg(F.sum("count").alias("n")).collect()}
     places = _places(pack_histogram(histogram, size))
-    before = counted.select("length", "grp", (F.sum("count").over(Window.partitionBy("length").orderBy("grp").rowsBetween(Window.unboundedPreceding, -1))).alias("before"))
+    before = _before(counted, math.isqrt(groups) + 1)
     ranked = dealt.withColumn("rn", F.row_number().over(Window.partitionBy("length", "grp").orderBy("doc_id", "piece", "ids_crc32")) - 1)
-    ranked = ranked.join(before, ["length", "grp"]).withColumn("rank", F.col("rn") + F.coalesce("before", F.lit(0)))
+    ranked = ranked.join(before, ["length", "grp"]).withColumn("rank", F.col("rn") + F.col("before"))
     wide = 1 << 44
     keys = places[:, 0] * wide + places[:, 1]
 
