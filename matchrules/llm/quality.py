@@ -118,14 +118,14 @@ def train_quality(docs: DataFrame, labels: DataFrame, modulus: int = 5, rows: in
     return fit_quadratic(x, got["label"].to_numpy(int))
 
 
-def score_quality(docs: DataFrame, model: QuadraticModel, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """Columns ``keep`` of ``docs`` and the double ``quality_score`` of each whole text."""
-    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + ", quality_score double"
+def score_quality(docs: DataFrame, model: QuadraticModel, keep: tuple[str, ...] = ("doc_id",), name: str = "quality_score") -> DataFrame:
+    """Columns ``keep`` of ``docs`` and, as ``name``, the score of each whole text."""
+    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + f", `{name}` double"
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             x = np.array([quality_stats(t) for t in pdf["text"]]).reshape(len(pdf), len(QUALITY_NAMES))
-            yield pdf[list(keep)].assign(quality_score=model.score(x))
+            yield pdf[list(keep)].assign(**{name: model.score(x)})
 
     return docs.select(*dict.fromkeys([*keep, "text"])).mapInPandas(run, schema)
 

@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents_view, remainder
+from .common import documents_view, remainder, staged
 from .quality import labelled_sample
 from .textstats import COMMON, DIGIT, SYMBOL, UPPER, class_counts
 
@@ -50,31 +50,20 @@ def _entry_set(text: str) -> set[str]:
     return {e for w in {shape(x) for x in text.lower().split()} if w for e in entries(w)}
 
 
+@dataclass
 class LexiconCounts:
-    """In how many distinct toxic and clean texts each entry occurs, by fold; only entries of toxic texts are counted."""
-
-    def __init__(self, texts: list[str | None], labels: np.ndarray, folds: np.ndarray, least: int = 3):
-        rows = {t: (int(y), int(f)) for t, y, f in zip(texts, labels, folds, strict=True) if t}
-        k = int(folds.max()) + 1 if len(folds) else 1
-        self.total = np.zeros((2, k))
-        self.counts = [[Counter() for _ in range(k)] for _ in range(2)]
-        for text, (label, fold) in rows.items():
-            self.total[label, fold] += 1
-            if label:
-                self.counts[1][fold].update(_entry_set(text))
-        every = sum(self.counts[1], Counter())
-        self.known = {e for e, n in every.items() if n >= least}
-        for text, (label, fold) in rows.items():
-            if not label:
-                self.counts[0][fold].update(_entry_set(text) & self.known)
+    """In how many distinct toxic and clean texts each entry occurs, by fold; ``counts`` maps an entry to toxic and clean counts by fold."""
+
+    total: np.ndarray
+    counts: dict[str, np.ndarray]
 
     def lexicon(self, without: int | None = None, most: int = 1500, least: int = 3) -> dict[str, float]:
         """Log-odds of the entries that mark toxic texts, learned from all folds but one."""
         used = [f for f in range(self.total.shape[1]) if f != without]
         n0, n1 = self.total[0, used].sum(), self.total[1, used].sum()
         found = []
-        for entry in self.known:
-            a, b = (sum(self.counts[y][f][entry] for f in used) for y in (1, 0))
+        for entry, n in self.counts.items():
+            b, a = n[:, used].sum(1)
             if a < least:
                 continue
             odds = math.log((a + 0.5) / (n1 + 1)) - math.log((b + 0.5) / (n0 + 1))
@@ -86,6 +75,35 @@ class LexiconCounts:
         return {e: o for _, e, o in found[:most]}
 
 
+def _by_entry(texts: DataFrame, known: frozenset[str] | None = None) -> DataFrame:
+    """entry and f0 .. : in how many of ``texts`` (text, fold) each entry, or each of ``known``, occurs."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        met: Counter = Counter()
+        for pdf in batches:
+            for text, fold in zip(pdf["text"], pdf["fold"], strict=True):
+                met.update((e, fold) for e in (_entry_set(text) if known is None else _entry_set(text) & known))
+        yield pd.DataFrame([(*k, n) for k, n in met.items()], columns=["entry", "fold", "n"])
+
+    cells = [F.sum(F.when(F.col("fold") == f, F.col("n")).otherwise(0)).alias(f"f{f}") for f in range(FOLDS)]
+    return texts.select("text", "fold").mapInPandas(run, "entry string, fold int, n long").groupBy("entry").agg(*cells)
+
+
+def lexicon_counts(sample: DataFrame, least: int = 3) -> LexiconCounts:
+    """Counts over the distinct texts of ``sample`` (text, label, fold), of the entries that at least ``least`` toxic texts have."""
+    texts = sample.where(F.length("text") > 0).groupBy("text").agg(F.max("label").alias("label"), F.first("fold").alias("fold"))
+    total = np.zeros((2, FOLDS))
+    for r in texts.groupBy("label", "fold").count().collect():
+        total[r["label"], r["fold"]] = r["count"]
+    folds = [f"f{f}" for f in range(FOLDS)]
+    counts = {}
+    for r in _by_entry(texts.where("label = 1")).where(sum(F.col(f) for f in folds) >= least).collect():
+        counts[r["entry"]] = np.array([[0] * FOLDS, [r[f] for f in folds]], float)
+    for r in _by_entry(texts.where("label = 0"), frozenset(counts)).collect() if counts else ():
+        counts[r["entry"]][0] = [r[f] for f in folds]
+    return LexiconCounts(total, counts)
+
+
 class _Weights(dict):
     """Memo of word weights, emptied when it grows past its bound."""
 
@@ -219,42 +237,46 @@ class ToxicityModel:
         return np.clip(0.998 * level + 0.001 / (1 + np.exp(-raw)), 0.0, 1.0)
 
 
-def fit_toxicity(texts: list[str | None], y: np.ndarray) -> ToxicityModel:
+def fit_toxicity(x: np.ndarray, y: np.ndarray, folds: np.ndarray, lexicon: dict[str, float]) -> ToxicityModel:
+    """Trees and calibration from the features of each labelled text, which were made by a lexicon without its fold."""
     prior = float((y.sum() + 1) / (len(y) + 2))
     if len(y) < 8 or y.min() == y.max():
         return ToxicityModel({}, None, None, prior)
-    folds = np.zeros(len(y), np.int64)
-    for k in (0, 1):  # each class is spread over the folds
-        folds[y == k] = np.arange((y == k).sum()) % FOLDS
-    counts = LexiconCounts(texts, y, folds)
-    x = np.zeros((len(y), len(FEATURES)))
-    for f in range(FOLDS):
-        weights = _Weights(counts.lexicon(without=f))
-        for i in np.flatnonzero(folds == f):
-            x[i] = features(texts[i], weights)
     trees = BoostedTrees().fit(x, y)
     raw = np.zeros(len(y))
-    for f in range(FOLDS):
-        raw[folds == f] = BoostedTrees().fit(x[folds != f], y[folds != f]).raw(x[folds == f])
-    return ToxicityModel(counts.lexicon(), trees, isotonic(raw, y), prior)
-
+    for f in np.unique(folds):
+        own = folds == f
+        raw[own] = BoostedTrees().fit(x[~own], y[~own]).raw(x[own]) if not own.all() else trees.raw(x)
+    return ToxicityModel(lexicon, trees, isotonic(raw, y), prior)
+
+
+def train_toxicity(docs: DataFrame, labels: DataFrame, modulus: int = 5, rows: int = MAX_TRAIN_ROWS) -> ToxicityModel:
+    """Fit on about ``rows`` labelled texts, whole whatever their length: entries are counted and features made where the
+    texts are, and only both reach the driver. Equal texts share a fold."""
+    sample = labelled_sample(docs, labels, "toxic", modulus, rows, 7).select("doc_id", "text", "label", F.pmod(F.xxhash64(F.coalesce("text", F.lit("")), F.lit(7)), F.lit(FOLDS)).cast("int").alias("fold"))
+    sample = staged(sample, "toxic-sample")
+    counts = lexicon_counts(sample)
+    lexicons = [counts.lexicon(without=f) for f in range(FOLDS)]
+
+    def measured(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        weights = [_Weights(w) for w in lexicons]
+        for pdf in batches:
+            yield pdf[["doc_id", "label", "fold"]].assign(x=[features(t, weights[f]).tolist() for t, f in zip(pdf["text"], pdf["fold"], strict=True)])
 
-def train_toxicity(docs: DataFrame, labels: DataFrame, modulus: int = 5, rows: int = MAX_TRAIN_ROWS, longest: int = 20_000) -> ToxicityModel:
-    """Fit on about ``rows`` labelled texts of at most ``longest`` characters each (both bounds keep the driver small)."""
-    sample = labelled_sample(docs, labels, "toxic", modulus, rows, 7).where(F.length("text") <= longest)
-    got = sample.orderBy(F.xxhash64("doc_id", F.lit(77)), "doc_id").select("text", "label").toPandas()
-    return fit_toxicity(got["text"].tolist(), got["label"].to_numpy(int))
+    got = sample.mapInPandas(measured, "doc_id long, label int, fold int, x array<double>").orderBy(F.xxhash64("doc_id", F.lit(77)), "doc_id", "x").toPandas()
+    x = np.array(got["x"].tolist(), float).reshape(len(got), len(FEATURES))
+    return fit_toxicity(x, got["label"].to_numpy(int), got["fold"].to_numpy(int), counts.lexicon())
 
 
-def score_toxicity(docs: DataFrame, model: ToxicityModel, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """Columns ``keep`` of ``docs`` and the double ``toxic_score`` of each whole text."""
-    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + ", toxic_score double"
+def score_toxicity(docs: DataFrame, model: ToxicityModel, keep: tuple[str, ...] = ("doc_id",), name: str = "toxic_score") -> DataFrame:
+    """Columns ``keep`` of ``docs`` and, as ``name``, the score of each whole text."""
+    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + f", `{name}` double"
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         weights = _Weights(model.lexicon)
         for pdf in batches:
             x = np.array([features(t, weights) for t in pdf["text"]]).reshape(len(pdf), len(FEATURES))
-            yield pdf[list(keep)].assign(toxic_score=model.score(x))
+            yield pdf[list(keep)].assign(**{name: model.score(x)})
 
     return docs.select(*dict.fromkeys([*keep, "text"])).mapInPandas(run, schema)
 
