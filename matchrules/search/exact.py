@@ -1,7 +1,8 @@
 """Exact synthesis on a small working set.
 
 Each (attribute, function) gives one truth mask for each gap between its sorted scores, with the gap's midpoint as threshold:
-these are the splits that some threshold separates. Formulas grow by size; only one formula for each mask is kept. The
+these are the splits that some threshold separates. Formulas grow by size; for each mask and size only the shallowest one
+is kept, which stands for all others of that mask. The
 search for a size goes from the top: a conjunction's first part must hold on all positives, so what is left to its second
 part are only the rows that the first part lets through, and so on; rows that no longer matter are left open.
 """
@@ -110,31 +111,50 @@ class Synthesizer:
         self.failed: set[tuple[int, int, int, int, bool]] = set()
 
     def bank(self, size: int) -> dict[int, Rule]:
-        """A formula for each mask of that size, of two parts from smaller banks, up to the number that it may hold; `parts` goes on from there."""
+        """The shallowest formula for each mask of that size, of parts from smaller banks, up to the number that it may hold; `parts` goes on from there."""
         if size not in self.banks:
             out: dict[int, Rule] = {}
             for mask, rule in self._made(size):
-                if mask in out:
-                    continue
-                if len(out) >= self.budget.max_bank:
+                known = out.get(mask)
+                if known is None and len(out) >= self.budget.max_bank:
                     self.over.add(size)
                     break
-                out[mask] = rule
+                if known is None or rule.depth() < known.depth():
+                    out[mask] = rule
             self.banks[size] = out
         return self.banks[size]
 
     def _made(self, size: int) -> Iterator[tuple[int, Rule]]:
-        """All formulas of that size of two parts, but for masks that a smaller bank holds; masks may come again."""
-        smaller = set().union(*(self.bank(k) for k in range(1, size)))
+        """All formulas of that size, two parts or a guard's two branches, but for masks that a smaller bank holds in no deeper a formula; masks may come again."""
+        least: dict[int, int] = {}
+        for k in range(1, size):
+            for mask, rule in self.bank(k).items():
+                least[mask] = min(rule.depth(), least.get(mask, 99))
         dnf = self.grammar.shape == "dnf"
+        deepest = self.grammar.max_depth - 1  # a part is never the whole formula
+
+        def new(mask: int, x: int, y: int, depth: int) -> bool:
+            return mask not in (x, y) and depth <= deepest and least.get(mask, 99) > depth
+
         for i in range(1, size // 2 + 1):
             for x, a in self.parts(i):
                 if not self.budget.spend():
                     return
                 for y, b in self.parts(size - i):
-                    for mask, kind in ((x & y, And), (x | y, Or)):
-                        if not (mask in smaller or mask in (x, y) or (dnf and kind is Or)):
-                            yield mask, kind((a, b))
+                    depth = 1 + max(a.depth(), b.depth())
+                    if new(x & y, x, y, depth):
+                        yield x & y, And((a, b))
+                    if not dnf and new(x | y, x, y, depth):
+                        yield x | y, Or((a, b))
+        for attr, g in self.guards.items():
+            for i in range(1, size - 1):
+                for x, a in self.parts(i):
+                    if not self.budget.spend():
+                        return
+                    for y, b in self.parts(size - 1 - i):
+                        mask = (x & g) | (y & ~g & self.full)
+                        if new(mask, x, y, 1 + max(a.depth(), b.depth())):
+                            yield mask, Guard(attr, a, b)
 
     def parts(self, size: int) -> Iterator[tuple[int, Rule]]:
         """The bank of that size, and after it whatever it has no room for, made anew."""
@@ -144,7 +164,7 @@ class Synthesizer:
             for n, (mask, rule) in enumerate(self._made(size)):
                 if n % 64 == 0 and not self.budget.spend():
                     return
-                if mask not in bank:
+                if mask not in bank or rule.depth() < bank[mask].depth():
                     yield mask, rule
 
     def solve(self, size: int) -> Rule | None:
