@@ -72,6 +72,7 @@ def _affine(a: np.ndarray, b: np.ndarray, la: np.ndarray, lb: np.ndarray) -> np.
 
 
 def jaro(a: str, b: str) -> float:
+    """Transpositions are half the characters out of order, rounded down."""
     if not a or not b:
         return float(a == b)
     reach = max(max(len(a), len(b)) // 2 - 1, 0)
@@ -86,7 +87,7 @@ def jaro(a: str, b: str) -> float:
     m = len(kept)
     if not m:
         return 0.0
-    t = sum(x != y for x, y in zip(kept, [c for c, u in zip(b, used, strict=True) if u], strict=True)) / 2
+    t = sum(x != y for x, y in zip(kept, [c for c, u in zip(b, used, strict=True) if u], strict=True)) // 2
     return (m / len(a) + m / len(b) + (m - t) / m) / 3
 
 

@@ -133,7 +133,60 @@ def _q_numbered(items: str) -> str:
     return f"list_transform({items}, lambda x, i: x || '#' || CAST(len(list_filter(({items})[1:i], lambda y: y = x)) AS VARCHAR))"
 
 
+def _q_soundex(t: str) -> str:
+    """As Spark's: the first letter and three digits; h and w between equal digits don't part them, other letters and signs do."""
+    rest = f"translate(regexp_replace(upper(substring({t}, 2)), '[^A-Z]', 'A', 'g'), 'AEIOUYBFPVCGJKQSXZDTLMNRHW', '000000111122222222334556')"
+    code = f"translate(upper({t}[1]), 'AEIOUYBFPVCGJKQSXZDTLMNRHW', '00000011112222222233455677') || {rest}"
+    for digit in "123456":
+        code = f"regexp_replace({code}, '{digit}+', '{digit}', 'g')"
+    return f"(CASE WHEN regexp_matches({t}, '^[A-Za-z]') THEN upper({t}[1]) || rpad(left(replace(substring({code}, 2), '0', ''), 3), 3, '0') ELSE {t} END)"
+
+
+def _q_soundex_score(a: str, b: str) -> str:
+    x, y = _q_soundex(a), _q_soundex(b)
+    return _q_thousandths(f"1.0::DOUBLE - CAST(levenshtein({x}, {y}) AS DOUBLE) / greatest(length({x}), length({y}), 1)", a, b)
+
+
+def _q_words_score(form: str) -> Callable[[str, str], str]:
+    """Scores of two word lists, x and y in ``form``."""
+
+    def sql(a: str, b: str) -> str:
+        x, y = _q_words(a), _q_words(b)
+        return _q_thousandths(f"CASE WHEN len({x}) = 0 AND len({y}) = 0 THEN 1.0 WHEN len({x}) = 0 OR len({y}) = 0 THEN 0.0 ELSE {form.format(x=x, y=y)} END", a, b)
+
+    return sql
+
+
+def _q_times(items: str, words: str) -> str:
+    """How often each of ``items`` stands in ``words``, as a list."""
+    return f"list_transform({items}, lambda t: CAST(len(list_filter({words}, lambda u: u = t)) AS DOUBLE))"
+
+
+_Q_MONGE_ELKAN = "list_avg(list_transform({x}, lambda p: list_max(list_transform({y}, lambda q: 1.0::DOUBLE - CAST(levenshtein(p, q) AS DOUBLE) / greatest(length(p), length(q))))))"
+_Q_EUCLID = (
+    "1 - sqrt(greatest(list_sum(list_transform(" + _q_times("list_distinct({x})", "{x}") + ", lambda n: n * n)) + list_sum(list_transform(" + _q_times("list_distinct({y})", "{y}") + ", lambda n: n * n))"
+    " - 2 * coalesce(list_sum(list_transform(list_intersect({x}, {y}), lambda t: CAST(len(list_filter({x}, lambda u: u = t)) AS DOUBLE) * len(list_filter({y}, lambda u: u = t)))), 0), 0))"
+    " / sqrt(CAST(len({x}) AS DOUBLE) * len({x}) + CAST(len({y}) AS DOUBLE) * len({y}))"
+)
+
+
+def _q_jaro(a: str, b: str) -> str:
+    return f"(CASE WHEN length({a}) = 0 OR length({b}) = 0 THEN CAST({a} = {b} AS INT)::DOUBLE ELSE jaro_similarity({a}, {b}) END)"
+
+
+def _q_winkler(a: str, b: str) -> str:
+    same = " + ".join(f"CAST(length({a}) >= {k} AND length({b}) >= {k} AND left({a}, {k}) = left({b}, {k}) AS INT)" for k in range(1, 5))
+    return f"{_q_jaro(a, b)} + 0.1::DOUBLE * ({same}) * (1 - {_q_jaro(a, b)})"
+
+
+#: DuckDB's text of those Python functions that it can say: unit-cost global alignment is the edit distance.
+ALIGNMENT_SQL: dict[str, Callable[[str, str], str]] = {
+    "needleman_wunsch": lambda a, b: _q_thousandths(_q_lev(a, b), a, b),
+    "jaro": lambda a, b: _q_thousandths(_q_jaro(a, b), a, b),
+    "jaro_winkler": lambda a, b: _q_thousandths(_q_winkler(a, b), a, b),
+}
 _Q_VIEW = {
+    "sounds": lambda t: f"list_distinct(list_transform({_q_words(t)}, lambda w: {_q_soundex('w')}))",
     "g2": lambda t: f"list_distinct({_q_grams(t, 2)})", "g3": lambda t: f"list_distinct({_q_grams(t, 3)})", "token": lambda t: f"list_distinct({_q_words(t)})",
     "bag_token": lambda t: _q_numbered(_q_words(t)), "bag_g3": lambda t: _q_numbered(_q_grams(t, 3)),
 }
@@ -159,16 +212,34 @@ def _q_lev(a: str, b: str) -> str:
 
 @dataclass(frozen=True)
 class Native:
-    """A similarity function of built-in expressions; ``views`` are what it needs of each side, ``cost`` its relative price."""
+    """A similarity function of built-in expressions; ``views`` are what it needs of each side, ``cost`` its relative price.
+
+    ``jaccard_bound`` maps a least value of the function to the least Jaccard of the view's sets that it implies, by which
+    pairs are hashed or joined; functions without one can't be."""
 
     name: str
     views: tuple[str, ...]
     score: Callable[[Side, Side], Column]
     sql: Callable[[str, str], str] | None
     cost: float = 1.0
-    hashable: bool = False
+    jaccard_bound: Callable[[float], float] | None = None
+
+
+def _as_is(x: float) -> float:
+    return x
+
+
+def _twice(x: float) -> float:
+    """Dice d is 2J / (1 + J). The share m of the larger set: the overlap is at least m of it and the union at most (2 - m) of it."""
+    return max(x, 0.0) / (2 - x)
+
+
+def _square(x: float) -> float:
+    """With a smaller set of t times the larger one's size, cosine c needs t >= c squared; the Jaccard is least there."""
+    return max(x, 0.0) ** 2 - 1e-9
 
 
+_BOUNDS = {"jaccard": _as_is, "dice": _twice, "cosine": _square}
 _FORMS = {
     "jaccard": (lambda i, x, y: i / (x + y - i), "{i} / ({x} + {y} - {i})"),
     "overlap": (lambda i, x, y: i / F.least(x, y), "{i} / least({x}, {y})"),
@@ -176,22 +247,22 @@ _FORMS = {
     "dice": (lambda i, x, y: 2 * i / (x + y), "2 * {i} / ({x} + {y})"),
 }
 _SET_FUNCTIONS = tuple(
-    Native(f"{form}_{view}", (view,), _sets(view, made), _q_sets(view, text), 3.0, form == "jaccard")
+    Native(f"{form}_{view}", (view,), _sets(view, made), _q_sets(view, text), 3.0, _BOUNDS.get(form))
     for form, (made, text) in _FORMS.items() for view in ("g2", "g3", "token")
 )
 _BLOCK = (lambda i, x, y: 2 * i / (x + y), "2 * {i} / ({x} + {y})")  # 1 - L1 distance over the total
 NATIVE: tuple[Native, ...] = (
-    Native("equal", ("text",), _text(lambda a, b: (a == b).cast("double")), lambda a, b: _q_thousandths(f"CASE WHEN {a} = {b} THEN 1.0 ELSE 0.0 END", a, b), 1.0, True),
+    Native("equal", ("text",), _text(lambda a, b: (a == b).cast("double")), lambda a, b: _q_thousandths(f"CASE WHEN {a} = {b} THEN 1.0 ELSE 0.0 END", a, b), 1.0, lambda x: 1.0),
     Native("levenshtein", ("text",), _text(_lev), lambda a, b: _q_thousandths(_q_lev(a, b), a, b), 4.0),
     Native("edit_distance", ("text",), _text(lambda a, b: _lev(_normal(a), _normal(b))), lambda a, b: _q_thousandths(_q_lev(f"lower(trim({a}))", f"lower(trim({b}))"), a, b), 4.0),
     *_SET_FUNCTIONS,
-    Native("matching_coefficient", ("token",), _sets("token", lambda i, x, y: i / F.greatest(x, y)), _q_sets("token", "{i} / greatest({x}, {y})"), 3.0),
-    Native("block_token", ("bag_token",), _sets("bag_token", _BLOCK[0]), _q_sets("bag_token", _BLOCK[1]), 4.0),
-    Native("block_g3", ("bag_g3",), _sets("bag_g3", _BLOCK[0]), _q_sets("bag_g3", _BLOCK[1]), 4.0),
-    Native("euclid_token", ("words",), _euclid, None, 6.0),
-    Native("monge_elkan", ("words",), _monge_elkan, None, 10.0),
-    Native("soundex", ("text",), _text(lambda a, b: F.lit(1.0) - F.levenshtein(F.soundex(a), F.soundex(b)) / F.greatest(F.length(F.soundex(a)), F.length(F.soundex(b)), F.lit(1))), None, 4.0),
-    Native("matching_soundex", ("sounds",), _sets("sounds", lambda i, x, y: i / F.greatest(x, y)), None, 4.0),
+    Native("matching_coefficient", ("token",), _sets("token", lambda i, x, y: i / F.greatest(x, y)), _q_sets("token", "{i} / greatest({x}, {y})"), 3.0, _twice),
+    Native("block_token", ("bag_token",), _sets("bag_token", _BLOCK[0]), _q_sets("bag_token", _BLOCK[1]), 4.0, _twice),
+    Native("block_g3", ("bag_g3",), _sets("bag_g3", _BLOCK[0]), _q_sets("bag_g3", _BLOCK[1]), 4.0, _twice),
+    Native("euclid_token", ("words",), _euclid, _q_words_score(_Q_EUCLID), 6.0),
+    Native("monge_elkan", ("words",), _monge_elkan, _q_words_score(_Q_MONGE_ELKAN), 10.0),
+    Native("soundex", ("text",), _text(lambda a, b: F.lit(1.0) - F.levenshtein(F.soundex(a), F.soundex(b)) / F.greatest(F.length(F.soundex(a)), F.length(F.soundex(b)), F.lit(1))), _q_soundex_score, 4.0),
+    Native("matching_soundex", ("sounds",), _sets("sounds", lambda i, x, y: i / F.greatest(x, y)), _q_sets("sounds", "{i} / greatest({x}, {y})"), 4.0, _twice),
     Native("mean_length", ("text",), _text(lambda a, b: (F.length(a) + F.length(b)) / (F.length(a) + F.length(b) + 20)), lambda a, b: _q_thousandths(f"CAST(length({a}) + length({b}) AS DOUBLE) / (length({a}) + length({b}) + 20)", a, b), 1.0),
     Native("length_ratio", ("text",), _text(lambda a, b: _ratio(F.least(F.length(a), F.length(b)), F.greatest(F.length(a), F.length(b)))), lambda a, b: _q_thousandths(f"CASE WHEN greatest(length({a}), length({b})) = 0 THEN 1.0::DOUBLE ELSE CAST(least(length({a}), length({b})) AS DOUBLE) / greatest(length({a}), length({b})) END", a, b), 1.0),
     Native("no_nulls", ("text",), _guard, lambda a, b: f"CAST(CASE WHEN {a} IS NULL OR {b} IS NULL THEN 0 ELSE 1000 END AS SMALLINT)", 0.5),

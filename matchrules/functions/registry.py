@@ -9,7 +9,7 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 from . import alignment
-from .native import NATIVE, VIEWS, Side
+from .native import ALIGNMENT_SQL, NATIVE, VIEWS, Side
 
 #: Price of a function that runs in Python, against the native ones' own.
 UDF_COST = 40.0
@@ -24,12 +24,16 @@ class Similarity:
     column: Callable[[Side, Side], Column]
     sql: Callable[[str, str], str] | None
     cost: float
-    hashable: bool
+    jaccard_bound: Callable[[float], float] | None
     native: bool
 
+    @property
+    def hashable(self) -> bool:
+        return self.jaccard_bound is not None
 
-_ALL = {n.name: Similarity(n.name, n.views, n.score, n.sql, n.cost, n.hashable, True) for n in NATIVE} | {
-    name: Similarity(name, ("text",), (lambda left, right, n=name: alignment.column(n, left("text"), right("text"))), None, UDF_COST, False, False) for name in alignment.KERNELS
+
+_ALL = {n.name: Similarity(n.name, n.views, n.score, n.sql, n.cost, n.jaccard_bound, True) for n in NATIVE} | {
+    name: Similarity(name, ("text",), (lambda left, right, n=name: alignment.column(n, left("text"), right("text"))), ALIGNMENT_SQL.get(name), UDF_COST, None, False) for name in alignment.KERNELS
 }
 GUARD = "no_nulls"
 #: Native functions whose worth is high for their price; the default of learning.
@@ -46,7 +50,7 @@ def names(native_only: bool = False) -> list[str]:
 
 
 def hashable() -> list[str]:
-    """Functions with a locality-sensitive family here: equal texts, and Jaccard sets by MinHash."""
+    """Functions that pairs can be hashed by: equal texts, and functions of sets whose values imply a Jaccard (by MinHash)."""
     return [n for n, s in _ALL.items() if s.hashable]
 
 

@@ -7,7 +7,7 @@ such part of every branch (the plans' candidates are then united). Otherwise onl
 from __future__ import annotations
 
 import math
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
@@ -21,23 +21,44 @@ from ..functions.registry import sim
 
 @dataclass(frozen=True)
 class Block:
-    """One way to find candidates: equality, or set similarity of at least ``theta`` on an attribute's view."""
+    """One way to find candidates: equality, or set similarity on an attribute's view with a Jaccard of at least ``theta``
+    (which the function's own threshold implies); in either case with equal values of the attributes ``keys``."""
 
     attr: str
     fn: str
     theta: float
+    keys: tuple[str, ...] = ()
 
     @property
     def view(self) -> str:
         return "text" if self.fn == "equal" else sim(self.fn).views[0]
 
 
+def _block(atom: Atom) -> Block | None:
+    """The block of a hashable atom; scores are rounded, so the least value that can pass is half a thousandth lower."""
+    bound = sim(atom.fn).jaccard_bound
+    if atom.theta2 <= 0 or bound is None:
+        return None
+    least = bound((-(-atom.theta2 // 2) - 0.5) / 1000)
+    return Block(atom.attr, atom.fn, least) if least > 0 else None
+
+
 def plan(rule: Rule) -> list[Block] | None:
-    """Blocks whose united candidates hold every pair that the rule accepts, or None."""
+    """Blocks whose united candidates hold every pair that the rule accepts, or None.
+
+    Equalities are joined on together. Where only a disjunction of equalities stands beside a set similarity, each of them is
+    joined on together with the sets."""
     if isinstance(rule, Atom):
-        return [Block(rule.attr, rule.fn, rule.theta2 / 2000)] if rule.theta2 > 0 and sim(rule.fn).hashable else None
+        return [b] if (b := _block(rule)) else None
     if isinstance(rule, And):
         options = [p for r in rule.rules if (p := plan(r))]
+        exact = [p for p in options if all(b.fn == "equal" for b in p)]
+        sets = sorted((p[0] for p in options if len(p) == 1 and p[0].fn != "equal"), key=lambda b: -b.theta)
+        if single := [p[0] for p in exact if len(p) == 1]:
+            attrs = list(dict.fromkeys(a for b in single for a in (b.attr, *b.keys)))
+            return [Block(attrs[0], "equal", 1.0, tuple(attrs[1:]))]
+        if exact and sets:
+            return [replace(sets[0], keys=(b.attr, *b.keys)) for b in min(exact, key=len)]
         # equality is the most selective, then the highest threshold; fewer blocks first
         return min(options, key=lambda bs: (len(bs), any(b.fn != "equal" for b in bs), -min(b.theta for b in bs)), default=None)
     if isinstance(rule, Or):
@@ -71,45 +92,77 @@ def band_keys(sig: Column, bands: int, rows: int) -> Column:
     return let(sig, lambda s: F.transform(F.sequence(F.lit(0), F.lit(bands - 1)), lambda b: F.xxhash64(b, F.array_join(F.slice(s, b * rows + 1, rows).cast("array<string>"), ","))))
 
 
-def indexed(prepared: DataFrame, block: Block, perms: int = 128) -> DataFrame:
-    """id and band keys of every record that has any; records without a value can't meet anyone."""
-    bands, rows = choose_bands(block.theta, perms)
-    return prepared.select("id", band_keys(signature(F.col(view_name(block.attr, block.view)), bands * rows), bands, rows).alias("keys")).where(F.col("keys").isNotNull())
+def _values(prepared: DataFrame, block: Block, side: str) -> DataFrame:
+    """id, v and the key columns of the records that have a value; v tells the values (their sets) apart."""
+    sets = F.col(view_name(block.attr, block.view))
+    rows = prepared.where(sets.isNotNull())
+    return rows.select(F.col("id").alias(f"{side}_id"), F.xxhash64(F.array_sort(sets)).alias(f"{side}_v"), *[F.col(k).alias(f"k{i}") for i, k in enumerate(block.keys)])
+
+
+def _distinct(prepared: DataFrame, block: Block) -> DataFrame:
+    """v and s (the set) once for each different value: what is alike is compared once, however many records share it."""
+    sets = F.col(view_name(block.attr, block.view))
+    return prepared.where(sets.isNotNull()).groupBy(F.xxhash64(F.array_sort(sets)).alias("v")).agg(F.first(sets).alias("s"))
+
+
+def _records(met: DataFrame, left: DataFrame, right: DataFrame, block: Block, self_pairs: bool) -> DataFrame:
+    """l_id, r_id of the records that hold the value pairs l_v, r_v and agree in the block's keys."""
+    l, r = _values(left, block, "l"), _values(right, block, "r")
+    found = l.join(met, "l_v").join(r, ["r_v", *[f"k{i}" for i in range(len(block.keys))]]).select("l_id", "r_id")
+    return found.where("l_id < r_id") if self_pairs else found
+
+
+def _empty_pairs(l: DataFrame, r: DataFrame) -> DataFrame:
+    """l_v, r_v of the empty sets, which are equal: at most one value on each side."""
+    none = lambda d, side: d.where(F.size("s") == 0).select(F.col("v").alias(f"{side}_v"), F.lit(0).alias("k"))
+    return none(l, "l").join(none(r, "r"), "k").select("l_v", "r_v")
 
 
 def bucket_candidates(left: DataFrame, right: DataFrame, block: Block, perms: int = 128, self_pairs: bool = False) -> DataFrame:
-    """l_id, r_id that share a band, each once: a pair counts only in the first band where its keys agree, so no distinct."""
-    l = indexed(left, block, perms).select(F.col("id").alias("l_id"), F.col("keys").alias("l_keys"), F.posexplode("keys").alias("band", "key"))
-    r = indexed(right, block, perms).select(F.col("id").alias("r_id"), F.col("keys").alias("r_keys"), F.posexplode("keys").alias("band", "key"))
-    met = l.join(r, ["band", "key"])
-    if self_pairs:
-        met = met.where("l_id < r_id")
+    """l_id, r_id whose values share a band, each once: a pair counts only in the first band where its keys agree, so no distinct."""
+    l, r = _distinct(left, block), _distinct(right, block)
+    bands, rows = choose_bands(block.theta, perms)
+
+    def spread(d: DataFrame, side: str) -> DataFrame:
+        keyed = d.select(F.col("v").alias(f"{side}_v"), band_keys(signature(F.col("s"), bands * rows), bands, rows).alias(f"{side}_keys")).where(F.col(f"{side}_keys").isNotNull())
+        return keyed.select("*", F.posexplode(f"{side}_keys").alias("band", "key"))
+
+    met = spread(l, "l").join(spread(r, "r"), ["band", "key"])
     agree = F.array_position(F.zip_with("l_keys", "r_keys", lambda a, b: a == b), True) - 1
-    return met.where(agree == F.col("band")).select("l_id", "r_id")
+    return _records(met.where(agree == F.col("band")).select("l_v", "r_v").union(_empty_pairs(l, r)), left, right, block, self_pairs)
 
 
-def prefix_candidates(left: DataFrame, right: DataFrame, block: Block, self_pairs: bool = False) -> DataFrame:
-    """l_id, r_id of all pairs whose sets can reach ``theta``: lossless.
+def value_pairs(l: DataFrame, r: DataFrame, theta: float) -> DataFrame:
+    """l_v, r_v of all pairs of sets (v, s) with a Jaccard of at least ``theta``: exact.
 
-    Items are ordered by how many records hold them; two sets of that Jaccard share an item in the rarest part of each and
-    differ in size by no more than the threshold allows. Two empty sets are equal and are joined apart."""
-    view = view_name(block.attr, block.view)
-    l, r = (d.select("id", F.col(view).alias("s")).where(F.col("s").isNotNull()) for d in (left, right))
-    held = l.select(F.explode("s").alias("x")).union(r.select(F.explode("s").alias("x")))
-    counts = held.groupBy("x").agg(F.count("*").alias("df"))
+    Only items that both sides hold can be shared; a set with fewer of them than ``theta`` of its size has no partner. Items are
+    ordered by how many sets hold them; two such sets share one in the rarest part of each and differ in size by no more than
+    the threshold allows. What meets is compared in whole."""
+    cells = lambda d: d.select("v", F.size("s").alias("n"), F.explode("s").alias("x"))
+    counts = cells(l).groupBy("x").agg(F.count("*").alias("df_l")).join(cells(r).groupBy("x").agg(F.count("*").alias("df_r")), "x")
+    counts = counts.select("x", (F.col("df_l") + F.col("df_r")).alias("df"))
 
     def prefixes(d: DataFrame, side: str) -> DataFrame:
-        ranked = d.select("id", F.explode("s").alias("x")).join(counts, "x").groupBy("id").agg(F.array_sort(F.collect_list(F.struct("df", "x"))).alias("s"))
-        n = F.size("s")
-        return ranked.select(F.col("id").alias(f"{side}_id"), n.alias(f"{side}_n"), F.explode(F.slice("s", 1, n - F.ceil(n * block.theta - 1e-9).cast("int") + 1)).alias("e")).select(f"{side}_id", f"{side}_n", "e.x")
+        ranked = cells(d).join(counts, "x").groupBy("v", "n").agg(F.array_sort(F.collect_list(F.struct("df", "x"))).alias("e"))
+        reach = F.size("e") - F.ceil(F.col("n") * theta - 1e-9).cast("int") + 1
+        return ranked.where(reach > 0).select(F.col("v").alias(f"{side}_v"), F.col("n").alias(f"{side}_n"), F.explode(F.slice("e", 1, reach)).alias("e")).select(f"{side}_v", f"{side}_n", "e.x")
 
-    met = prefixes(l, "l").join(prefixes(r, "r"), "x").where(F.least("l_n", "r_n") >= block.theta * F.greatest("l_n", "r_n") - 1e-9).select("l_id", "r_id")
-    empty = l.where(F.size("s") == 0).select(F.col("id").alias("l_id"), F.lit(0).alias("k")).join(r.where(F.size("s") == 0).select(F.col("id").alias("r_id"), F.lit(0).alias("k")), "k").select("l_id", "r_id")
-    found = met.union(empty).distinct()
-    return found.where("l_id < r_id") if self_pairs else found
+    near = F.least("l_n", "r_n") >= theta * F.greatest("l_n", "r_n") - 1e-9
+    met = prefixes(l, "l").join(prefixes(r, "r"), "x").where(near).select("l_v", "r_v").distinct()
+    whole = met.join(l.select(F.col("v").alias("l_v"), F.col("s").alias("l_s")), "l_v").join(r.select(F.col("v").alias("r_v"), F.col("s").alias("r_s")), "r_v")
+    both = F.size(F.array_intersect("l_s", "r_s"))
+    return whole.where(both >= theta * (F.size("l_s") + F.size("r_s") - both) - 1e-9).select("l_v", "r_v")
+
+
+def prefix_candidates(left: DataFrame, right: DataFrame, block: Block, self_pairs: bool = False) -> DataFrame:
+    """l_id, r_id of all pairs whose sets reach ``theta`` (and agree in the block's keys): lossless."""
+    l, r = _distinct(left, block), _distinct(right, block)
+    return _records(value_pairs(l, r, block.theta).union(_empty_pairs(l, r)), left, right, block, self_pairs)
 
 
 def equal_candidates(left: DataFrame, right: DataFrame, block: Block, self_pairs: bool = False) -> DataFrame:
     """l_id, r_id of equal values: an equi-join, which nulls never enter."""
-    found = left.select(F.col("id").alias("l_id"), F.col(block.attr).alias("k")).join(right.select(F.col("id").alias("r_id"), F.col(block.attr).alias("k")), "k").select("l_id", "r_id")
+    attrs = [block.attr, *block.keys]
+    side = lambda d, name: d.select(F.col("id").alias(name), *[F.col(a).alias(f"k{i}") for i, a in enumerate(attrs)])
+    found = side(left, "l_id").join(side(right, "r_id"), [f"k{i}" for i in range(len(attrs))]).select("l_id", "r_id")
     return found.where("l_id < r_id") if self_pairs else found
