@@ -38,7 +38,7 @@ HIDDEN = And((Atom("name", "jaccard_g2", 1001), Or((EQ_BRAND, Atom("kind", "jacc
 FOLD_RULES = {"price": EQ_PRICE, "brand_name": UNGUARDED, "guarded": GUARDED}
 CORE = [("name", "jaccard_g2"), *[(a, "equal") for a in ("price", "brand", "kind", "name")], ("kind", "jaccard_token"), *[(a, "no_nulls") for a in parts.ATTRS]]
 #: Functions of one attribute that DuckDB can say, by query name.
-SQL_FUNCTIONS = [n for n in [*names(native_only=True), "no_nulls"] if sim(n).sql]
+SQL_FUNCTIONS = [n for n in [*names(), "no_nulls"] if sim(n).sql]
 OTHER_FUNCTIONS = [n for n in names() if not sim(n).sql]
 ALL_PAIRS = And((Atom("name", "jaccard_g2", 1000), Or((EQ_BRAND, EQ_PRICE))))
 
@@ -339,6 +339,22 @@ def _gold(table: str, key: str, text: str) -> str:
     SELECT l_id, r_id FROM o WHERE c >= 0.5 * (n + m - c)"""
 
 
+_DOCUMENT_RECORDS = """SELECT doc_id AS id, lang, source, CAST(n_chars AS VARCHAR) AS n, nullif(w[1], '') AS l1, nullif(w[2], '') AS l2, nullif(w[3], '') AS l3, CASE WHEN len(w) > 3 THEN nullif(w[-1], '') END AS ll,
+    nullif(regexp_extract(text, '[A-Za-z0-9._]+@[A-Za-z0-9.]+'), '') AS mail, nullif(regexp_extract(text, '[0-9]{3,}'), '') AS num FROM (SELECT *, string_split(text, chr(10)) AS w FROM documents WHERE text IS NOT NULL)"""
+_PAGE_RECORDS = """SELECT page_id AS id, nullif(regexp_extract(html, '(?is)<title[^>]*>(.*?)</title>', 1), '') AS title, nullif(regexp_extract(url, '^[a-z]+://([^/?#]+)', 1), '') AS host,
+    nullif(regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1), '') AS path, nullif(regexp_extract(url, '[?#](.*)$', 1), '') AS tail FROM pages WHERE html IS NOT NULL"""
+_PAGE_TEXT = r"trim(regexp_replace(regexp_replace(regexp_replace(regexp_replace(html, '(?is)<script[^>]*>.*?</script>', ' ', 'g'), '(?is)<style[^>]*>.*?</style>', ' ', 'g'), '<[^>]*>', ' ', 'g'), '\s+', ' ', 'g'))"
+
+
+def _single_stats_sql(gold: str, records: str, attrs: tuple[str, ...], met: str) -> str:
+    """Table statistics of a workload of one relation: its gold pairs and those unordered ones that ``met`` lets through."""
+    nulls = " + ".join(f"count(*) FILTER (WHERE l.{a} IS NULL OR r.{a} IS NULL)" for a in attrs)
+    return (
+        f"WITH g AS MATERIALIZED ({gold}), x AS ({records}), p AS (SELECT l_id, r_id, TRUE AS label FROM g UNION ALL SELECT a.id, b.id, FALSE FROM x a JOIN x b ON a.id < b.id AND {met} ANTI JOIN g ON g.l_id = a.id AND g.r_id = b.id) "
+        f"SELECT count(*) FILTER (WHERE label) AS matches, count(*) AS pairs, {len(attrs)} AS attributes, ({nulls}) / {float(len(attrs))}::DOUBLE AS mean_nulls FROM p JOIN x l ON l.id = p.l_id JOIN x r ON r.id = p.r_id"
+    )
+
+
 def gold_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return texts.shingle_pairs(docs.select(F.col("doc_id").alias("id"), "text"))
@@ -429,6 +445,15 @@ def worked_example(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(out, "step int, rule string, wrong int")
 
 
+def worked_example_sql() -> str:
+    """The walk by hand: the first pair alone asks for equality, whose first wrong pair asks for a lower bound on 2-grams."""
+    rows = ", ".join(f"({a * 4_000_000_000 + b}, '{l}', '{r}', {y})" for a, b, y in persons.PAIRS for l in [x[1] for x in persons.LEFT if x[0] == a] for r in [x[1] for x in persons.RIGHT if x[0] == b])
+    return f"""WITH t AS (SELECT pair_id, label, {sim('equal').sql('l', 'r')} AS e, {sim('jaccard_g2').sql('l', 'r')} AS j FROM (VALUES {rows}) AS v(pair_id, l, r, label)),
+    f AS (SELECT min(pair_id) AS first FROM t WHERE (2 * e >= 1000) <> label), b AS (SELECT min(j) AS theta2 FROM t, f WHERE pair_id IN ({1 * 4_000_000_000 + 101}, first))
+    SELECT 0 AS step, 'equal[name] >= 1' AS rule, CAST(count(*) FILTER (WHERE (2 * e >= 1000) <> label) AS INTEGER) AS wrong FROM t
+    UNION ALL SELECT 1, 'jaccard_g2[name] >= ' || CAST(any_value(theta2) / 2000.0::DOUBLE AS VARCHAR), CAST(count(*) FILTER (WHERE (2 * j >= theta2) <> label) AS INTEGER) FROM t, b"""
+
+
 def space_and_thresholds(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sizes of the disjunctive space for 1..5 attributes, and thresholds of the fixed edge cases."""
     cases = [([1000, 478], []), ([0], []), ([], [300]), ([], [1000]), ([500], [500]), ([600], [599])]
@@ -485,6 +510,24 @@ def vector_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return a.join(b, F.col("l_label") < F.col("r_label")).select("l_label", "r_label", cosine_vector(F.col("lv"), F.col("rv")).cast("int").alias("score"))
 
 
+VECTOR_SQL = """WITH e AS (SELECT label, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS k FROM embeddings WHERE embedding IS NOT NULL), m AS (SELECT label, k, avg(CAST(x AS DOUBLE)) AS x FROM e GROUP BY label, k),
+    d AS (SELECT a.label AS x, b.label AS y, sum(a.x * b.x) AS dot FROM m a JOIN m b ON a.k = b.k AND a.label <= b.label GROUP BY ALL)
+    SELECT d.x AS l_label, d.y AS r_label, CAST(floor(least(greatest(d.dot / sqrt(p.dot * q.dot), 0), 1) * 1000 + 0.5) AS INTEGER) AS score FROM d JOIN d p ON p.x = d.x AND p.y = d.x JOIN d q ON q.x = d.y AND q.y = d.y WHERE d.x < d.y"""
+
+
+def repeated_words_of_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """role, words, n of runs of three words that turns of several conversations share, each counted once a conversation."""
+    rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").where("text IS NOT NULL")
+    runs = texts.word_runs(F.col("text"), 3)
+    held = rows.select("conv_id", "role", F.explode(F.array_distinct(runs)).alias("words"))
+    return held.groupBy("role", "words").agg(F.count_distinct("conv_id").alias("n")).where("n > 1")
+
+
+TURN_WORDS_SQL = """WITH w AS (SELECT conv_id, role, list_filter(regexp_split_to_array(lower(text), '\\s+'), lambda x: x <> '') AS w FROM conversations WHERE text IS NOT NULL),
+    s AS (SELECT conv_id, role, unnest(list_distinct(list_transform(generate_series(1, len(w) - 2), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2]))) AS words FROM w WHERE len(w) >= 3)
+    SELECT role, words, count(DISTINCT conv_id) AS n FROM s GROUP BY 1, 2 HAVING count(DISTINCT conv_id) > 1"""
+
+
 def repeated_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
     """text, role, n of conversation turns whose text stands in several conversations."""
     rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").where("text IS NOT NULL")
@@ -546,6 +589,9 @@ _WITH_SQL: dict[str, tuple[Query, str | Callable[[], str]]] = {
     "unmatched_parts": (unmatched_parts, lambda: f"WITH {parts.SQL.strip()} SELECT id, name FROM l WHERE id NOT IN (SELECT l_id FROM ({_match_sql(And((EQ_PRICE, EQ_KIND, NAME)), _EQUI)}))"),
     "best_match_per_record": (best_match_per_record, best_match_per_record_sql), "gold_documents": (gold_documents, lambda: _gold("documents", "doc_id", "text")), "learned_rule_eval": (learned_rule_eval, learned_rule_eval_sql),
     "space_and_thresholds": (space_and_thresholds, SPACE_SQL), "passages_in_documents": (passages_in_documents, PASSAGES_SQL), "events_near_in_time": (events_near_in_time, EVENTS_SQL), "event_windows": (event_windows, WINDOWS_SQL),
+    "gold_pages": (gold_pages, lambda: _gold("pages", "page_id", _PAGE_TEXT)), "worked_example": (worked_example, worked_example_sql), "vector_classes": (vector_classes, VECTOR_SQL), "repeated_words_of_turns": (repeated_words_of_turns, TURN_WORDS_SQL),
+    "pairs_document_stats": (pairs_document_stats, lambda: _single_stats_sql(_gold("documents", "doc_id", "text"), _DOCUMENT_RECORDS, texts.DOCUMENT_ATTRS, "(a.id * 31 + b.id * 17) % 3 = 0")),
+    "pairs_page_stats": (pairs_page_stats, lambda: _single_stats_sql(_gold("pages", "page_id", _PAGE_TEXT), _PAGE_RECORDS, texts.PAGE_ATTRS, "TRUE")),
     "repeated_turns": (repeated_turns, "SELECT role, text, count(DISTINCT conv_id) AS n FROM conversations WHERE text IS NOT NULL GROUP BY 1, 2 HAVING count(DISTINCT conv_id) > 1"),
     **{f"pairs_{n}_stats": (q, (lambda t=t, a=a: f"WITH {t.strip()} SELECT count(*) FILTER (WHERE label) AS matches, count(*) AS pairs, {len(a)} AS attributes, (" + " + ".join(f"count(*) FILTER (WHERE l.{c} IS NULL OR r.{c} IS NULL)" for c in a) + f") / {float(len(a))}::DOUBLE AS mean_nulls FROM p JOIN l ON l.id = p.l_id JOIN r ON r.id = p.r_id")) for n, q, t, a in (("part", pairs_part_stats, parts.SQL, parts.ATTRS), ("customer", pairs_customer_stats, customers.SQL, customers.ATTRS))},
     "negatives_pruned": (negatives_pruned, lambda: f"WITH t AS (SELECT s_suppkey AS id, s_name || ' ' || CAST(s_nationkey AS VARCHAR) AS x FROM supplier) SELECT l.id AS l_id, r.id AS r_id FROM t l, t r WHERE l.id <> r.id AND {sim('jaccard_g3').sql('l.x', 'r.x')} <= 700"),
@@ -553,8 +599,8 @@ _WITH_SQL: dict[str, tuple[Query, str | Callable[[], str]]] = {
 _WITHOUT_SQL: dict[str, Query] = {
     **{f"scores_{f}": _function_query(f) for f in OTHER_FUNCTIONS},
     **{f.__name__: f for f in (
-        pairs_document_stats, pairs_page_stats, gold_pages, match_bucketed, bucket_recall, learn_search, learn_trace, learn_combined, template_tuned, baseline_trees, baseline_ensembles, worked_example,
-        accuracy_parts, application_parts, application_documents, learning_curve, ablations, vector_classes, learn_and_apply,
+        match_bucketed, bucket_recall, learn_search, learn_trace, learn_combined, template_tuned, baseline_trees, baseline_ensembles,
+        accuracy_parts, application_parts, application_documents, learning_curve, ablations, learn_and_apply,
     )},
     **{f"application_{w}_{n}": _first_keys_query(w, n) for w in ("parts", "documents") for n in (600, 900)},
 }

@@ -19,16 +19,21 @@ DOCUMENT_TEMPLATE = (("l1", "lang"), ("ll", "n"))
 PAGE_TEMPLATE = (("title", "host"), ("title", "path"))
 
 
+def word_runs(text: Column, words: int) -> Column:
+    """All runs of ``words`` words of the lower-cased text, in order."""
+    split = F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != "")
+    run = split  # shifted copies are zipped, so that no word list is made anew for each place
+    for k in range(1, words):
+        run = F.zip_with(run, F.slice(split, k + 1, 1 << 30), lambda x, y: F.concat(x, F.lit(" "), y))
+    return F.filter(run, lambda x: x.isNotNull())
+
+
 def shingle_pairs(texts: DataFrame, like: float = 0.5, words: int = 3) -> DataFrame:
     """l_id < r_id of all pairs whose shingle sets have Jaccard ``like`` or more: an exact prefix-filtered set join.
 
     Shingles are ordered by how many texts hold them; two such sets share one within the rarest part of each, so only those
     are joined on. The overlap itself is counted on whole sets."""
-    split = F.filter(F.split(F.lower("text"), r"\s+"), lambda w: w != "")
-    run = split  # shifted copies are zipped, so that no word list is made anew for each place
-    for k in range(1, words):
-        run = F.zip_with(run, F.slice(split, k + 1, 1 << 30), lambda x, y: F.concat(x, F.lit(" "), y))
-    sets = texts.select("id", F.array_distinct(F.transform(F.filter(run, lambda x: x.isNotNull()), lambda x: F.xxhash64(x))).alias("s")).where(F.size("s") > 0)
+    sets = texts.select("id", F.array_distinct(F.transform(word_runs(F.col("text"), words), lambda x: F.xxhash64(x))).alias("s")).where(F.size("s") > 0)
     held = sets.select("id", F.explode("s").alias("x"))
     counts = held.groupBy("x").agg(F.count("*").alias("df"))
     ranked = held.join(counts, "x").groupBy("id").agg(F.array_sort(F.collect_list(F.struct("df", "x"))).alias("s"))
