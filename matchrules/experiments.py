@@ -13,12 +13,11 @@ from .baselines import models
 from .baselines.template import tune_template
 from .combine.compose import learn_composed, learn_voted
 from .formula import And, Atom, Or, Rule
-from .measures import confusion
+from .measures import confusion, interval
 from .operators import apply
 from .scores import score_pairs
-from .search.grammar import Grammar
-from .search.loop import learn_rule
-from .search.verify import Matrix
+from .search.grammar import Grammar, preset
+from .search.loop import gathered, learn_preset, learn_rule
 from .workloads import customers, parts, texts
 from .workloads.base import Workload
 
@@ -28,23 +27,28 @@ RESULT = "workload string, method string, fold int, f double, atoms int, seconds
 FUNCTIONS = ("equal", "edit_distance", "jaccard_g2", "jaccard_token", "overlap_g3")
 
 
-def _ours(train: DataFrame, form: str, steps: int, restarts: int) -> Rule:
-    grammar = Grammar(5 if form == "composed" else 8, 4)
-    matrix = Matrix.of(train)
-    found = learn_rule(matrix, grammar, max_steps=steps, restarts=restarts)
-    if form == "composed":
-        return learn_composed(found.candidates, matrix)[0]
-    if form == "voted":
-        return learn_voted(found.candidates, matrix)[0]
-    return found.rule
+def _ours(train: DataFrame, form: str, settings: dict[str, object]) -> Rule:
+    """The rule that a learner's published preset gives, with some settings changed."""
+    chosen = preset(form)
+    found = learn_preset(train, chosen, **settings)
+    if not chosen.top_k:
+        return found.rule
+    scores = gathered(train)
+    learn = learn_composed if form == "composed" else learn_voted
+    return learn(found.candidates, scores, chosen.top_k, chosen.pick)[0]
 
 
-def methods(template: tuple[tuple[str, ...], ...], steps: int = 20, restarts: int = 3) -> dict[str, Callable[[DataFrame, DataFrame], tuple[float, int]]]:
-    """Each method as a function of training and test scores that gives test F and atoms."""
+def methods(template: tuple[tuple[str, ...], ...], steps: int | None = 20, restarts: int | None = 3, step_seconds: float | None = None) -> dict[str, Callable[[DataFrame, DataFrame], tuple[float, int]]]:
+    """Each method as a function of training and test scores that gives test F and atoms.
+
+    ``steps`` and ``restarts`` shorten the searches; with None they, and the time of a step, are the published ones."""
+    settings: dict[str, object] = {k: v for k, v in (("max_steps", steps), ("restarts", restarts)) if v is not None}
+    if steps is not None or step_seconds is not None:
+        settings["step_seconds"] = step_seconds
 
     def ours(form: str) -> Callable:
         def run(train: DataFrame, test: DataFrame) -> tuple[float, int]:
-            rule = _ours(train, form, steps, restarts)
+            rule = _ours(train, form, settings)
             return confusion(rule, test).f, rule.atom_count()
 
         return run
@@ -72,14 +76,17 @@ def methods(template: tuple[tuple[str, ...], ...], steps: int = 20, restarts: in
         "forest_small": model(lambda s: models.forest(s, "small"), models.ensemble_atoms), "forest_large": model(lambda s: models.forest(s, "large"), models.ensemble_atoms),
         "boosted_small": model(lambda s: models.boosted(s, "small"), models.ensemble_atoms), "boosted_large": model(lambda s: models.boosted(s, "large"), models.ensemble_atoms),
         "svm_linear": model(models.svm_linear, lambda _: 0), "svm_rbf": model(models.svm_rbf, lambda _: 0),
+        # parameters searched on inner folds of each training part
+        "tree_grid": model(lambda s: models.grid(s, "tree"), models.path_atoms), "forest_grid": model(lambda s: models.grid(s, "forest"), models.ensemble_atoms),
+        "boosted_grid": model(lambda s: models.grid(s, "boosted"), models.ensemble_atoms), "svm_grid": model(models.svm_grid, lambda _: 0),
     }
 
 
-def accuracy(spark: SparkSession, sf_dir: str, workload: str, names: list[str], n_folds: int = 5, functions: tuple[str, ...] = FUNCTIONS, steps: int = 20, restarts: int = 3) -> DataFrame:
+def accuracy(spark: SparkSession, sf_dir: str, workload: str, names: list[str], n_folds: int = 5, functions: tuple[str, ...] = FUNCTIONS, steps: int | None = 20, restarts: int | None = 3, step_seconds: float | None = None) -> DataFrame:
     """RESULT rows: every method on the same folds (train on the others, test on one)."""
     w = WORKLOADS[workload](spark, sf_dir)
     scores = score_pairs(w.pairs, w.left, w.right, functions).persist()
-    made = methods(w.template, steps, restarts)
+    made = methods(w.template, steps, restarts, step_seconds)
     rows = []
     for k in range(n_folds):
         train, test = scores.where(F.col("fold") != k), scores.where(F.col("fold") == k)
@@ -91,7 +98,7 @@ def accuracy(spark: SparkSession, sf_dir: str, workload: str, names: list[str],
     return spark.createDataFrame(rows, RESULT)
 
 
-def learning_curve(spark: SparkSession, sf_dir: str, workload: str = "customers", shares: tuple[float, ...] = (1, 2.5, 5, 10, 14.3, 20), runs: int = 10, names: tuple[str, ...] = ("search", "tree3"), steps: int = 12, restarts: int = 2) -> DataFrame:
+def learning_curve(spark: SparkSession, sf_dir: str, workload: str = "customers", shares: tuple[float, ...] = (1, 2.5, 5, 10, 14.3, 20), runs: int = 10, names: tuple[str, ...] = ("search", "composed", "tree3", "tree4"), steps: int = 12, restarts: int = 2) -> DataFrame:
     """workload, method, share, run, f, atoms for random training shares; the rest is test."""
     w = WORKLOADS[workload](spark, sf_dir)
     scores = score_pairs(w.pairs, w.left, w.right, FUNCTIONS).persist()
@@ -109,10 +116,17 @@ def learning_curve(spark: SparkSession, sf_dir: str, workload: str = "customers"
     return spark.createDataFrame(rows, "workload string, method string, share double, run int, f double, atoms int")
 
 
+def curve_intervals(runs: DataFrame, level: float = 0.99) -> DataFrame:
+    """workload, method, share, runs, and mean and half-width of F and of atoms over the runs of a learning curve."""
+    by = ("workload", "method", "share")
+    f, atoms = (interval(runs, v, by, level).select(*by, F.col("mean").alias(f"mean_{v}"), F.col("half_width").alias(f"half_{v}"), F.col("n").alias("runs")) for v in ("f", "atoms"))
+    return f.join(atoms.drop("runs"), list(by))
+
+
 def ablations(spark: SparkSession, sf_dir: str, workload: str = "parts", steps: int = 15, restarts: int = 2) -> DataFrame:
     """variant, f, atoms, steps: guard, growing bound, class balance, negation, thresholds and shapes on and off."""
     w = WORKLOADS[workload](spark, sf_dir)
-    matrix = Matrix.of(score_pairs(w.pairs, w.left, w.right, FUNCTIONS))
+    scores = gathered(score_pairs(w.pairs, w.left, w.right, FUNCTIONS))
     g = Grammar(6, 4)
     variants = {
         "full": {}, "no_guard": {"grammar": Grammar(6, 4, allow_guard=False)}, "fixed_bound": {"incremental": False}, "cold_bound": {"warm_bound": False}, "unbalanced": {"balanced": False},
@@ -120,7 +134,7 @@ def ablations(spark: SparkSession, sf_dir: str, workload: str = "parts", steps:
     }
     rows = []
     for name, change in variants.items():
-        found = learn_rule(matrix, max_steps=steps, restarts=restarts, **({"grammar": g} | change))
+        found = learn_rule(scores, max_steps=steps, restarts=restarts, **({"grammar": g} | change))
         rows.append((name, float(found.confusion.f), found.rule.atom_count(), len(found.candidates)))
     return spark.createDataFrame(rows, "variant string, f double, atoms int, candidates int")
 
@@ -156,15 +170,19 @@ def application(spark: SparkSession, sf_dir: str, workload: str, n: int = 600, w
     total = left.count() * right.count()
     rows = []
     for k, rule in enumerate(APPLY_RULES[workload], 1):
-        found = {}
+        every = None
         for way, match in (("all", apply.match_all), ("buckets", apply.match_bucketed), ("lossless", apply.match_lossless)):
             began = time.perf_counter()
-            got = {(r[0], r[1]) for r in match(left, right, rule).collect()}  # at most the n x n pairs of this table
+            got = match(left, right, rule).persist()
+            matches = got.count()
             seconds = time.perf_counter() - began
-            found[way] = got
+            every = got if every is None else every
             compared = total if way == "all" else apply.candidates(left, right, rule, "prefix" if way == "lossless" else "buckets").count()
-            recall = len(got & found["all"]) / max(len(found["all"]), 1) if found["all"] else 1.0
-            rows.append((workload, total, k, way, compared, len(got), recall, seconds))
+            recall = apply.compare_matches(every, got).first()["recall"]
+            rows.append((workload, total, k, way, compared, matches, recall, seconds))
+            if got is not every:
+                got.unpersist()
+        every.unpersist()
     if with_model:
         w = WORKLOADS[workload](spark, sf_dir)
         used = [c for c in left.columns if c != "id"]
@@ -206,6 +224,7 @@ def run(x_id: str, spark: SparkSession, sf_dir: str, **options: object) -> DataF
         "X-5": lambda: accuracy(spark, sf_dir, workload, [*ours, *short, "tree10"], **options), "X-8": lambda: accuracy(spark, sf_dir, workload, ["search", "composed", *short], **options),
         "X-9": lambda: accuracy(spark, sf_dir, workload, [*ours, "template"], **options),
         "X-10": lambda: accuracy(spark, sf_dir, workload, [*ours, "tree10", "forest_small", "forest_large", "boosted_small", "boosted_large", "svm_linear", "svm_rbf"], **options),
+        "X-10 grids": lambda: accuracy(spark, sf_dir, workload, ["tree_grid", "forest_grid", "boosted_grid", "svm_grid"], **options),
         "X-11": lambda: learning_curve(spark, sf_dir, **options), "X-12": lambda: accuracy(spark, sf_dir, workload, [*ours, *short, "template"], **options),
         "X-13": lambda: application(spark, sf_dir, workload, **options), "X-15": lambda: ablations(spark, sf_dir, workload, **options),
     }

@@ -11,8 +11,8 @@ from ..functions.registry import cost, sim
 from ..plans import blocking
 from ..plans.blocking import Block
 
-#: The whole of the smaller relation is broadcast in an all-pairs match only if it has no more rows than this.
-BROADCAST_ROWS = 100_000
+#: The right relation (its texts and prepared sets) is broadcast in an all-pairs match only if it takes no more bytes than this.
+BROADCAST_BYTES = 64_000_000
 
 
 def _ready(rule: Rule) -> Rule:
@@ -42,12 +42,23 @@ def staged_filter(rows: DataFrame, rule: Rule) -> DataFrame:
     return rows
 
 
+def _bytes(prepared: DataFrame) -> int:
+    """About how many bytes the rows take: texts and array items by length, 64 for each row and 16 for each value."""
+    size = F.lit(64)
+    for f in prepared.schema.fields:
+        c, kind = F.col(f.name), f.dataType.simpleString()
+        held = F.octet_length(c) if kind == "string" else 8 * F.size(c) if kind == "array<bigint>" else F.octet_length(F.array_join(c, ",")) if kind == "array<string>" else F.lit(8)
+        size = size + 16 + F.coalesce(F.greatest(held, F.lit(0)), F.lit(0))
+    return int(prepared.agg(F.sum(size.cast("long"))).first()[0] or 0)
+
+
 def match_all(left: DataFrame, right: DataFrame, rule: Rule, self_pairs: bool = False) -> DataFrame:
     """l_id, r_id of all pairs that the rule accepts, by comparing all pairs: the baseline, quadratic by its nature."""
     rule = _ready(rule)
     l, r = _sides(left, right, rule)
+    small = _bytes(r) <= BROADCAST_BYTES
     l, r = as_struct(l, "l", "l_id"), as_struct(r, "r", "r_id")
-    if r.count() <= BROADCAST_ROWS:
+    if small:
         r = F.broadcast(r)
     rows = l.join(r, F.col("l_id") < F.col("r_id")) if self_pairs else l.crossJoin(r)
     return staged_filter(rows, rule).select("l_id", "r_id")

@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .functions.registry import direct
+from .functions.native import VIEWS
+from .functions.registry import sim
 
 WIDE = 4_000_000_000
 
@@ -42,21 +43,41 @@ def make_negatives(left: DataFrame, right: DataFrame, positives: DataFrame, max_
     A record's text is its attributes in order, joined by spaces; pairs whose trigram Jaccard is over ``max_tri_jaccard``
     thousandths are pruned, and of the rest a hash-chosen share ``keep`` stays."""
     attrs = [c for c in left.columns if c != "id"]
-    text = F.concat_ws(" ", *attrs)
-    l = left.select(F.col("id").alias("l_id"), text.alias("l_text"))
-    r = right.select(F.col("id").alias("r_id"), text.alias("r_text"))
+    l, r = (_trigrams(d, attrs).select(F.col("id").alias(f"{s}_id"), F.col("g3").alias(f"{s}_g3")) for d, s in ((left, "l"), (right, "r")))
     both = l.join(r, F.col("l_id") < F.col("r_id")) if self_pairs else l.crossJoin(r)
     drawn = both.where(F.pmod(F.xxhash64("l_id", "r_id", F.lit(seed)), F.lit(1 << 30)) < int(keep * (1 << 30)))
-    far = drawn.withColumn("tri", direct("jaccard_g3", F.col("l_text"), F.col("r_text"))).where(F.col("tri") <= max_tri_jaccard)
+    far = drawn.where(_tri_score() <= max_tri_jaccard)
     return far.join(positives.select("l_id", "r_id"), ["l_id", "r_id"], "left_anti").select(pair_id(), "l_id", "r_id", F.lit(False).alias("label"))
 
 
-def tri_threshold(left: DataFrame, right: DataFrame, share: float) -> int:
-    """The trigram similarity under which about ``share`` of all pairs lie: a choice of ``max_tri_jaccard`` by count."""
+def _trigrams(records: DataFrame, attrs: list[str]) -> DataFrame:
+    """id and g3: the trigrams of the attributes joined by spaces, made once a record."""
+    return records.select("id", VIEWS["g3"](F.concat_ws(" ", *attrs)).alias("g3"))
+
+
+def _tri_score() -> F.Column:
+    return sim("jaccard_g3").column(lambda _: F.col("l_g3"), lambda _: F.col("r_g3"))
+
+
+def tri_threshold(left: DataFrame, right: DataFrame, share: float, keep: float = 1.0, seed: int = 0) -> int:
+    """The trigram similarity under which about ``share`` of all pairs (or of a hash-drawn share ``keep`` of them) lie: a choice
+    of ``max_tri_jaccard`` by count."""
     attrs = [c for c in left.columns if c != "id"]
-    text = F.concat_ws(" ", *attrs)
-    both = left.select(text.alias("a")).crossJoin(right.select(text.alias("b")))
-    return int(both.select(F.percentile_approx(direct("jaccard_g3", F.col("a"), F.col("b")), F.lit(share), F.lit(1000))).first()[0] or 0)
+    l, r = (_trigrams(d, attrs).select(F.col("id").alias(f"{s}_id"), F.col("g3").alias(f"{s}_g3")) for d, s in ((left, "l"), (right, "r")))
+    both = l.crossJoin(r).where(F.pmod(F.xxhash64("l_id", "r_id", F.lit(seed)), F.lit(1 << 30)) < int(keep * (1 << 30)))
+    return int(both.select(F.percentile_approx(_tri_score(), F.lit(share), F.lit(1000))).first()[0] or 0)
+
+
+def drawn_pairs(left: DataFrame, right: DataFrame, per_record: int, seed: int = 0) -> DataFrame:
+    """l_id, r_id of about ``per_record`` hash-drawn partners of each left record: as many pairs as records, not their product.
+
+    Right records are dealt into as many cells as there are of them, and each left record draws that many cells; so a record's
+    partners differ in number, but on average there are ``per_record``."""
+    cells = max(right.count(), 1)
+    draws = F.explode(F.sequence(F.lit(1), F.lit(per_record))).alias("draw")
+    l = left.select(F.col("id").alias("l_id"), draws).select("l_id", F.pmod(F.xxhash64("l_id", "draw", F.lit(seed)), F.lit(cells)).alias("cell"))
+    r = right.select(F.col("id").alias("r_id"), F.pmod(F.xxhash64("id", F.lit(seed + 1)), F.lit(cells)).alias("cell"))
+    return l.join(r, "cell").select("l_id", "r_id").distinct()
 
 
 def attach(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:

@@ -485,6 +485,27 @@ def _first_keys_query(workload: str, n: int) -> Query:
     return lambda spark, sf_dir: experiments.application(spark, sf_dir, workload, n).drop("seconds")
 
 
+def _accuracy_query(workload: str, methods: list[str], **options: object) -> Query:
+    """workload, method, fold, f, atoms on the five folds that all methods share."""
+    return lambda spark, sf_dir: experiments.accuracy(spark, sf_dir, workload, methods, **options).drop("seconds")
+
+
+OURS, SHORT = ["search", "composed", "voted"], ["tree3", "tree4", "template"]
+MACHINES = ["tree10", "forest_small", "forest_large", "boosted_small", "boosted_large", "svm_linear", "svm_rbf"]
+TUNED = ["tree_grid", "forest_grid", "boosted_grid", "svm_grid"]
+_EXPERIMENTS: dict[str, Query] = {
+    **{f"accuracy_{w}": _accuracy_query(w, [*OURS, *SHORT]) for w in ("documents", "customers", "pages")},
+    **{f"accuracy_{w}_machines": _accuracy_query(w, MACHINES) for w in ("documents", "parts", "customers", "pages")},
+    "accuracy_pages_tuned": _accuracy_query("pages", TUNED),
+    "application_parts_600_machine": lambda spark, sf_dir: experiments.application(spark, sf_dir, "parts", 600, with_model=True).where("way = 'svm'").drop("seconds"),
+}
+
+
+def learning_curve_intervals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """workload, method, share, runs, mean and 99 % half-width of F and atoms."""
+    return experiments.curve_intervals(learning_curve(spark, sf_dir))
+
+
 def learning_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
     return experiments.run("X-11", spark, sf_dir)
 
@@ -600,8 +621,9 @@ _WITHOUT_SQL: dict[str, Query] = {
     **{f"scores_{f}": _function_query(f) for f in OTHER_FUNCTIONS},
     **{f.__name__: f for f in (
         match_bucketed, bucket_recall, learn_search, learn_trace, learn_combined, template_tuned, baseline_trees, baseline_ensembles,
-        accuracy_parts, application_parts, application_documents, learning_curve, ablations, learn_and_apply,
+        accuracy_parts, application_parts, application_documents, learning_curve, learning_curve_intervals, ablations, learn_and_apply,
     )},
+    **_EXPERIMENTS,
     **{f"application_{w}_{n}": _first_keys_query(w, n) for w in ("parts", "documents") for n in (600, 900)},
 }
 

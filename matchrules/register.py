@@ -40,11 +40,12 @@ def register(spark: SparkSession) -> list[str]:
 
     @F.pandas_udf(BooleanType())
     def match_rule(text: pd.Series, scores: pd.Series) -> pd.Series:
-        out = []
-        for t, s in zip(text, scores, strict=True):
+        out = np.zeros(len(text), bool)
+        for t, at in text.groupby(text).indices.items():  # each rule is read once and worked out on all its rows
             rule = from_json(t)
-            got = {tuple(k.split("__", 1)): np.array([v]) for k, v in dict(s).items()}
-            out.append(bool(rule.mask(got)[0]))
+            held = [dict(s) if s is not None else {} for s in scores.iloc[at]]
+            got = {k: np.array([h.get("__".join(k), 0) or 0 for h in held]) for k in rule.score_keys()}
+            out[at] = rule.mask(got) if got else rule.mask({("", ""): np.zeros(len(at))})
         return pd.Series(out)
 
     spark.udf.register("match_rule", match_rule)

@@ -31,17 +31,24 @@ def word_runs(text: Column, words: int) -> Column:
 def shingle_pairs(texts: DataFrame, like: float = 0.5, words: int = 3) -> DataFrame:
     """l_id < r_id of all pairs whose shingle sets have Jaccard ``like`` or more: an exact prefix-filtered set join.
 
+    Shingles that one text alone has can't be shared, and a text with too few others has no partner; this leaves few texts.
     Shingles are ordered by how many texts hold them; two such sets share one within the rarest part of each, so only those
-    are joined on. The overlap itself is counted on whole sets."""
-    sets = texts.select("id", F.array_distinct(F.transform(word_runs(F.col("text"), words), lambda x: F.xxhash64(x))).alias("s")).where(F.size("s") > 0)
-    held = sets.select("id", F.explode("s").alias("x"))
-    counts = held.groupBy("x").agg(F.count("*").alias("df"))
-    ranked = held.join(counts, "x").groupBy("id").agg(F.array_sort(F.collect_list(F.struct("df", "x"))).alias("s"))
-    size = F.size("s")
-    prefix = ranked.select("id", size.alias("n"), F.explode(F.slice("s", 1, size - F.ceil(size * like).cast("int") + 1)).alias("e")).select("id", "n", "e.x")
+    are joined on. The overlap itself is counted on whole sets, which are made anew for the texts that meet."""
+
+    def sets(of: DataFrame) -> DataFrame:
+        shingled = of.select("id", F.array_distinct(F.transform(word_runs(F.col("text"), words), lambda x: F.xxhash64(x))).alias("s"))
+        return shingled.where(F.size("s") > 0)
+
+    cells = sets(texts).select("id", F.size("s").alias("n"), F.explode("s").alias("x"))
+    counts = cells.groupBy("x").agg(F.count("*").alias("df")).where("df > 1")
+    ranked = cells.join(counts, "x").groupBy("id", "n").agg(F.array_sort(F.collect_list(F.struct("df", "x"))).alias("e"))
+    reach = F.size("e") - F.ceil(F.col("n") * like - 1e-9).cast("int") + 1
+    prefix = ranked.where(reach > 0).select("id", "n", F.explode(F.slice("e", 1, reach)).alias("e")).select("id", "n", "e.x")
     a, b = prefix.select(F.col("id").alias("l_id"), F.col("n").alias("n_l"), "x"), prefix.select(F.col("id").alias("r_id"), F.col("n").alias("n_r"), "x")
     met = a.join(b, "x").where((F.col("l_id") < F.col("r_id")) & (F.least("n_l", "n_r") >= like * F.greatest("n_l", "n_r"))).select("l_id", "r_id").distinct()
-    full = met.join(sets.select(F.col("id").alias("l_id"), F.col("s").alias("sl")), "l_id").join(sets.select(F.col("id").alias("r_id"), F.col("s").alias("sr")), "r_id")
+    held = ranked.where(reach > 0).select("id")  # the only texts that can meet
+    whole = sets(texts.join(held, "id", "left_semi"))
+    full = met.join(whole.select(F.col("id").alias("l_id"), F.col("s").alias("sl")), "l_id").join(whole.select(F.col("id").alias("r_id"), F.col("s").alias("sr")), "r_id")
     both = F.size(F.array_intersect("sl", "sr"))
     return full.where(both >= like * (F.size("sl") + F.size("sr") - both)).select("l_id", "r_id")
 
