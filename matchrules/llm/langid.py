@@ -94,7 +94,7 @@ def _level(keys: np.ndarray, rows: np.ndarray) -> Level:
 class LanguageModels:
     languages: list[str]
     probs: list[Level]  # order 1 first
-    backoff: list[Level]  # contexts of 1 .. ORDER-1 symbols
+    backoff: list[Level]  # contexts of 0 .. ORDER-1 symbols
     floor: float
     limits: np.ndarray  # of each language: mean and deviation of held-back texts' cross-entropy
 
@@ -112,9 +112,8 @@ class LanguageModels:
         if not hit.all():
             miss = keys[~hit]
             low = self._order(miss, order - 1)
-            if order > 1:
-                at, known = self.backoff[order - 2].find(miss >> np.uint64(16))
-                low[known] += self.backoff[order - 2].rows[at[known]]
+            at, known = self.backoff[order - 1].find(miss >> np.uint64(16))
+            low[known] += self.backoff[order - 1].rows[at[known]]
             out[~hit] = low
         return out
 
@@ -200,8 +199,7 @@ def fit_models(counts: dict[str, tuple[np.ndarray, np.ndarray]]) -> LanguageMode
             rows[np.searchsorted(union, keys_k), j] = own
         rows += weights[np.searchsorted(context_union, union >> np.uint64(16))] * lower if len(union) else 0
         model.probs.append(_level(union, np.log(np.maximum(rows, 1e-12))))
-        if k > 1:
-            model.backoff.append(_level(context_union, np.log(np.maximum(weights, 1e-12))))
+        model.backoff.append(_level(context_union, np.log(np.maximum(weights, 1e-12))))
     return model
 
 
@@ -249,13 +247,13 @@ def train_languages(docs: DataFrame, modulus: int = 3, left_out: int = 1, rows:
 
 def identify(docs: DataFrame, model: LanguageModels, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """Columns ``keep``, lang_pred, score, entropy and rejected for every row."""
-    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + ", lang_pred string, score double, entropy double, rejected boolean"
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            yield pd.concat([pdf[list(keep)].reset_index(drop=True), model.decide(pdf["text"].tolist())], axis=1)
+    @F.pandas_udf("lang_pred string, score double, entropy double, rejected boolean")
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        for texts in batches:
+            yield model.decide(texts.tolist())
 
-    return docs.select(*dict.fromkeys([*keep, "text"])).mapInPandas(run, schema)
+    return docs.select(*keep, run(F.col("text").cast("string")).alias("found")).select(*keep, "found.*")
 
 
 def identify_all(docs: DataFrame, modulus: int = 3, left_out: int = 1) -> DataFrame:
