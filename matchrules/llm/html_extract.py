@@ -411,11 +411,11 @@ def default_model() -> ContentModel:
 def extract_pages(pages: DataFrame, model: ContentModel | None = None, keep: tuple[str, ...] = ("page_id", "url")) -> DataFrame:
     """Columns ``keep``, the main text and its number of code points for every row of ``pages``."""
     model = model or default_model()
-    schema = ", ".join(f"`{c}` {pages.schema[c].dataType.simpleString()}" for c in keep) + ", text string, n_chars long"
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            text = [model.extract(h) if isinstance(h, str) else "" for h in pdf["html"]]
-            yield pdf[list(keep)].assign(text=text, n_chars=[len(t) for t in text])
+    @F.pandas_udf("string")
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for pages_ in batches:
+            yield pd.Series([model.extract(h) if isinstance(h, str) else "" for h in pages_])
 
-    return pages.select(*dict.fromkeys([*keep, "html"])).mapInPandas(run, schema)
+    found = pages.select(*keep, run(F.col("html").cast("string")).alias("text_"))
+    return found.select(*keep, F.col("text_").alias("text"), F.length("text_").cast("long").alias("n_chars"))

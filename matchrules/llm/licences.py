@@ -207,17 +207,18 @@ _SPAN = "array<struct<label:string,covered:double,first_word:long,last_word:long
 
 def scan_licences(docs: DataFrame, scanner: LicenceScanner | None = None, spans: bool = True) -> DataFrame:
     """doc_id, the COLUMNS, and (if asked) the covered template spans of every row of ``docs``."""
-    schema = "doc_id long, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double" + (f", spans {_SPAN}" if spans else "")
+    schema = "n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double" + (f", spans {_SPAN}" if spans else "")
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    @F.pandas_udf(schema)
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         own = scanner or LicenceScanner()
-        for pdf in batches:
-            rows = [own.scan(t if isinstance(t, str) else None) for t in pdf["text"]]
-            out = pd.DataFrame({"doc_id": pdf["doc_id"].to_numpy(), **{c: [r[c] for r in rows] for c in COLUMNS}})
+        for texts in batches:
+            rows = [own.scan(t if isinstance(t, str) else None) for t in texts]
+            out = pd.DataFrame({c: [r[c] for r in rows] for c in COLUMNS})
             for c in ("first_word", "last_word"):
                 out[c] = out[c].astype("Int64")
             if spans:
                 out["spans"] = [[{"label": own.labels[k], "covered": s, "first_word": f, "last_word": e} for k, s, f, e in r["spans"]] for r in rows]
             yield out
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInPandas(run, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), run(F.col("text").cast("string")).alias("found")).select("doc_id", "found.*")

@@ -93,11 +93,11 @@ def pieces(docs: DataFrame, ranks_path: str, size: int = SIZE, closing: int = 0,
                 for k, start in enumerate([0, *range(first, n, size)]):
                     stop = first if k == 0 else start + size
                     rows.append((doc_id, k, start, stop - start, zlib.crc32(raw[4 * start : 4 * stop])))
-            out = pd.DataFrame(rows, columns=["doc_id", "piece", "start", "length", "ids_crc32"])
-            out["doc_id"] = out["doc_id"].astype("Int64")
-            yield out
+            yield pd.DataFrame(rows, columns=["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInPandas(run, PIECE_SCHEMA)
+    # ids go as text: pandas has no long with nulls
+    rows = docs.select(F.col("doc_id").cast("long").cast("string").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return rows.mapInPandas(run, PIECE_SCHEMA.replace("doc_id long", "doc_id string")).withColumn("doc_id", F.col("doc_id").cast("long"))
 
 
 def best_filling(left: np.ndarray, room: int, nodes: int = 4000) -> list[int]:
@@ -324,11 +324,12 @@ def pack(docs: DataFrame, ranks_path: str | None = None, size: int = SIZE, group
     wide = 1 << 44
     keys = places[:, 0] * wide + places[:, 1]
 
-    def place(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            length, rank = pdf["length"].to_numpy(np.int64), pdf["rank"].to_numpy(np.int64)
-            row = places[np.searchsorted(keys, length * wide + rank, side="right") - 1]
-            nth = rank - row[:, 1]
-            yield pdf[["doc_id", "piece", "start", "length", "ids_crc32"]].assign(sequence_id=row[:, 2] + nth // row[:, 3], offset=row[:, 4] + nth % row[:, 3] * length)
+    @F.pandas_udf("sequence_id long, offset long")
+    def place(length: pd.Series, rank: pd.Series) -> pd.DataFrame:
+        n, r = length.to_numpy(np.int64), rank.to_numpy(np.int64)
+        row = places[np.searchsorted(keys, n * wide + r, side="right") - 1]
+        nth = r - row[:, 1]
+        return pd.DataFrame({"sequence_id": row[:, 2] + nth // row[:, 3], "offset": row[:, 4] + nth % row[:, 3] * n})
 
-    return ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "rank").mapInPandas(place, PIECE_SCHEMA + ", sequence_id long, offset long")
+    kept = ("doc_id", "piece", "start", "length", "ids_crc32")
+    return ranked.select(*kept, place("length", "rank").alias("at")).select(*kept, "at.sequence_id", "at.offset")

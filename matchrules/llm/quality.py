@@ -120,14 +120,14 @@ def train_quality(docs: DataFrame, labels: DataFrame, modulus: int = 5, rows: in
 
 def score_quality(docs: DataFrame, model: QuadraticModel, keep: tuple[str, ...] = ("doc_id",), name: str = "quality_score") -> DataFrame:
     """Columns ``keep`` of ``docs`` and, as ``name``, the score of each whole text."""
-    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + f", `{name}` double"
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            x = np.array([quality_stats(t) for t in pdf["text"]]).reshape(len(pdf), len(QUALITY_NAMES))
-            yield pdf[list(keep)].assign(**{name: model.score(x)})
+    @F.pandas_udf("double")
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for texts in batches:
+            x = np.array([quality_stats(t) for t in texts]).reshape(len(texts), len(QUALITY_NAMES))
+            yield pd.Series(model.score(x))
 
-    return docs.select(*dict.fromkeys([*keep, "text"])).mapInPandas(run, schema)
+    return docs.select(*[F.col(f"`{c}`") for c in keep], run(F.col("text").cast("string")).alias(name))
 
 
 def classify_quality(docs: DataFrame, labels: DataFrame, modulus: int = 5, cut: float = CUT) -> DataFrame:

@@ -170,14 +170,16 @@ def _compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                 raw = changed.encode("utf-8", "surrogatepass")
                 mark = own if changed == text else fingerprint(changed)
                 if written > OUT_CHARS:
-                    yield pd.DataFrame(out, columns=names).astype({"doc_id": "Int64"})
+                    yield pd.DataFrame(out, columns=names)
                     out, written = [], 0
                 out.append((held[0], len(held[1]), hashlib.sha256(raw).hexdigest(), text_form(held[3]), text_form(mark), likeness(held[3], mark), likeness(held[3], own)))
                 written += len(out[-1][3]) + len(out[-1][4])
             held = None if tail else (doc_id, text, rng, own)
-        yield pd.DataFrame(out, columns=names).astype({"doc_id": "Int64"})
+        yield pd.DataFrame(out, columns=names)
 
 
 def fingerprints(docs: DataFrame, rows_per_range: int = ROWS_PER_RANGE) -> DataFrame:
     """SCHEMA for every row of ``docs``."""
-    return neighbours(docs, rows_per_range).mapInPandas(_compare, SCHEMA)
+    rows = neighbours(docs, rows_per_range).withColumn("doc_id", F.col("doc_id").cast("string"))  # pandas has no long with nulls
+    made = rows.mapInPandas(_compare, SCHEMA.replace("doc_id long", "doc_id string"))
+    return made.withColumn("doc_id", F.col("doc_id").cast("long"))

@@ -270,15 +270,15 @@ def train_toxicity(docs: DataFrame, labels: DataFrame, modulus: int = 5, rows: i
 
 def score_toxicity(docs: DataFrame, model: ToxicityModel, keep: tuple[str, ...] = ("doc_id",), name: str = "toxic_score") -> DataFrame:
     """Columns ``keep`` of ``docs`` and, as ``name``, the score of each whole text."""
-    schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + f", `{name}` double"
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    @F.pandas_udf("double")
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         weights = _Weights(model.lexicon)
-        for pdf in batches:
-            x = np.array([features(t, weights) for t in pdf["text"]]).reshape(len(pdf), len(FEATURES))
-            yield pdf[list(keep)].assign(**{name: model.score(x)})
+        for texts in batches:
+            x = np.array([features(t, weights) for t in texts]).reshape(len(texts), len(FEATURES))
+            yield pd.Series(model.score(x))
 
-    return docs.select(*dict.fromkeys([*keep, "text"])).mapInPandas(run, schema)
+    return docs.select(*[F.col(f"`{c}`") for c in keep], run(F.col("text").cast("string")).alias(name))
 
 
 def classify_toxicity(docs: DataFrame, labels: DataFrame, modulus: int = 5, cut: float = CUT) -> DataFrame:
