@@ -23,32 +23,40 @@ from .workloads.base import Workload
 
 WORKLOADS: dict[str, Callable[[SparkSession, str], Workload]] = {"documents": texts.documents, "parts": parts.build, "customers": customers.build, "pages": texts.pages}
 RESULT = "workload string, method string, fold int, f double, atoms int, seconds double"
+#: Nodes of one exact synthesis in shortened searches.
+NODES = 500
 #: Functions of the experiments by default: cheap ones of each family.
 FUNCTIONS = ("equal", "edit_distance", "jaccard_g2", "jaccard_token", "overlap_g3")
 
 
-def _ours(train: DataFrame, form: str, settings: dict[str, object]) -> Rule:
-    """The rule that a learner's published preset gives, with some settings changed."""
+def _ours(train: DataFrame, form: str, settings: dict[str, object], known: dict) -> Rule:
+    """The rule that a learner's published preset gives, with some settings changed; ``known`` keeps searches that several forms share."""
     chosen = preset(form)
-    found = learn_preset(train, chosen, **settings)
+    key = (id(train), chosen.grammar)
+    if key not in known:
+        scores = gathered(train)
+        known.clear()  # folds come one after the other
+        known[key] = (train, scores, learn_preset(scores, chosen, **settings))
+    _, scores, found = known[key]
     if not chosen.top_k:
         return found.rule
-    scores = gathered(train)
     learn = learn_composed if form == "composed" else learn_voted
     return learn(found.candidates, scores, chosen.top_k, chosen.pick)[0]
 
 
-def methods(template: tuple[tuple[str, ...], ...], steps: int | None = 20, restarts: int | None = 3, step_seconds: float | None = None) -> dict[str, Callable[[DataFrame, DataFrame], tuple[float, int]]]:
+def methods(template: tuple[tuple[str, ...], ...], steps: int | None = 8, restarts: int | None = 3, step_seconds: float | None = None, nodes: int | None = NODES) -> dict[str, Callable[[DataFrame, DataFrame], tuple[float, int]]]:
     """Each method as a function of training and test scores that gives test F and atoms.
 
-    ``steps`` and ``restarts`` shorten the searches; with None they, and the time of a step, are the published ones."""
-    settings: dict[str, object] = {k: v for k, v in (("max_steps", steps), ("restarts", restarts)) if v is not None}
+    ``steps``, ``restarts`` and ``nodes`` shorten the searches; with None they, and the time of a step, are the published ones."""
+    settings: dict[str, object] = {k: v for k, v in (("max_steps", steps), ("restarts", restarts), ("max_nodes", nodes)) if v is not None}
     if steps is not None or step_seconds is not None:
         settings["step_seconds"] = step_seconds
 
+    known: dict = {}
+
     def ours(form: str) -> Callable:
         def run(train: DataFrame, test: DataFrame) -> tuple[float, int]:
-            rule = _ours(train, form, settings)
+            rule = _ours(train, form, settings, known)
             return confusion(rule, test).f, rule.atom_count()
 
         return run
@@ -82,11 +90,11 @@ def methods(template: tuple[tuple[str, ...], ...], steps: int | None = 20, resta
     }
 
 
-def accuracy(spark: SparkSession, sf_dir: str, workload: str, names: list[str], n_folds: int = 5, functions: tuple[str, ...] = FUNCTIONS, steps: int | None = 20, restarts: int | None = 3, step_seconds: float | None = None) -> DataFrame:
+def accuracy(spark: SparkSession, sf_dir: str, workload: str, names: list[str], n_folds: int = 5, functions: tuple[str, ...] = FUNCTIONS, steps: int | None = 8, restarts: int | None = 3, step_seconds: float | None = None, nodes: int | None = NODES) -> DataFrame:
     """RESULT rows: every method on the same folds (train on the others, test on one)."""
     w = WORKLOADS[workload](spark, sf_dir)
     scores = score_pairs(w.pairs, w.left, w.right, functions).persist()
-    made = methods(w.template, steps, restarts, step_seconds)
+    made = methods(w.template, steps, restarts, step_seconds, nodes)
     rows = []
     for k in range(n_folds):
         train, test = scores.where(F.col("fold") != k), scores.where(F.col("fold") == k)
@@ -98,7 +106,7 @@ def accuracy(spark: SparkSession, sf_dir: str, workload: str, names: list[str],
     return spark.createDataFrame(rows, RESULT)
 
 
-def learning_curve(spark: SparkSession, sf_dir: str, workload: str = "customers", shares: tuple[float, ...] = (1, 2.5, 5, 10, 14.3, 20), runs: int = 10, names: tuple[str, ...] = ("search", "composed", "tree3", "tree4"), steps: int = 12, restarts: int = 2) -> DataFrame:
+def learning_curve(spark: SparkSession, sf_dir: str, workload: str = "customers", shares: tuple[float, ...] = (1, 2.5, 5, 10, 14.3, 20), runs: int = 10, names: tuple[str, ...] = ("search", "voted", "composed", "tree3", "tree4"), steps: int = 6, restarts: int = 2) -> DataFrame:
     """workload, method, share, run, f, atoms for random training shares; the rest is test."""
     w = WORKLOADS[workload](spark, sf_dir)
     scores = score_pairs(w.pairs, w.left, w.right, FUNCTIONS).persist()
@@ -134,7 +142,7 @@ def ablations(spark: SparkSession, sf_dir: str, workload: str = "parts", steps:
     }
     rows = []
     for name, change in variants.items():
-        found = learn_rule(scores, max_steps=steps, restarts=restarts, **({"grammar": g} | change))
+        found = learn_rule(scores, max_steps=steps, restarts=restarts, max_nodes=NODES, **({"grammar": g} | change))
         rows.append((name, float(found.confusion.f), found.rule.atom_count(), len(found.candidates)))
     return spark.createDataFrame(rows, "variant string, f double, atoms int, candidates int")
 
@@ -218,7 +226,7 @@ def application_whole(spark: SparkSession, sf_dir: str, workload: str) -> DataFr
 
 def run(x_id: str, spark: SparkSession, sf_dir: str, **options: object) -> DataFrame:
     """An experiment by its number in the survey."""
-    ours, short = ["search", "composed", "voted"], ["tree3", "tree4"]
+    ours, short = ["search", "voted", "composed"], ["tree3", "tree4"]
     workload = str(options.pop("workload", "parts"))
     table = {
         "X-5": lambda: accuracy(spark, sf_dir, workload, [*ours, *short, "tree10"], **options), "X-8": lambda: accuracy(spark, sf_dir, workload, ["search", "composed", *short], **options),

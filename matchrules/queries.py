@@ -12,7 +12,7 @@ from . import experiments, measures
 from .baselines import models
 from .baselines.template import tune_template
 from .combine.compose import collapse_frame, compose, top_rules, vote
-from .formula import And, Atom, Guard, Or, Rule, Vote, score_name, simplify
+from .formula import And, Atom, Const, Guard, Or, Rule, Vote, score_name, simplify
 from .functions.registry import cosine_vector, names, sim
 from .operators import apply
 from .pairs import dataset_stats, make_negatives, null_profile
@@ -35,6 +35,7 @@ GUARDED = Guard("price", And((EQ_PRICE, NAME)), And((EQ_BRAND, NAME)))
 UNGUARDED = And((EQ_BRAND, NAME))
 FIXED: tuple[Rule, ...] = (EQ_PRICE, EQ_BRAND, Atom("name", "jaccard_g2", 1000), UNGUARDED, Or((EQ_PRICE, And((EQ_KIND, NAME)))))
 HIDDEN = And((Atom("name", "jaccard_g2", 1001), Or((EQ_BRAND, Atom("kind", "jaccard_token", 901)))))
+HIDDEN_GUARDED = And((NAME, Guard("price", EQ_PRICE, EQ_BRAND)))
 FOLD_RULES = {"price": EQ_PRICE, "brand_name": UNGUARDED, "guarded": GUARDED}
 CORE = [("name", "jaccard_g2"), *[(a, "equal") for a in ("price", "brand", "kind", "name")], ("kind", "jaccard_token"), *[(a, "no_nulls") for a in parts.ATTRS]]
 #: Functions of one attribute that DuckDB can say, by query name.
@@ -321,6 +322,51 @@ def unmatched_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return apply.unmatched(l, apply.match_equi(l, r, And((EQ_PRICE, EQ_KIND, NAME)))).select("id", "name")
 
 
+_PRICE_KIND, _PRICE_KIND_SETS, _BRAND_NAME = And((EQ_PRICE, EQ_KIND)), And((EQ_PRICE, EQ_KIND, NAME)), And((EQ_BRAND, NAME))
+_UNITED = Or((_PRICE_KIND, _BRAND_NAME))
+
+
+def matched_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    l, r = _sides(spark, sf_dir)
+    return apply.matched(l, apply.match_equi(l, r, _PRICE_KIND_SETS)).select("id", "name")
+
+
+def match_united_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A disjunction, whose branches are joined on keys of their own and united."""
+    return apply.match_lossless(*_sides(spark, sf_dir), _UNITED)
+
+
+def common_matches_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What two rules both accept."""
+    l, r = _sides(spark, sf_dir)
+    return apply.common_matches(apply.match_equi(l, r, _PRICE_KIND_SETS), apply.match_equi(l, r, _BRAND_NAME))
+
+
+def extra_matches_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the first of two rules accepts and the second doesn't."""
+    l, r = _sides(spark, sf_dir)
+    return apply.extra_matches(apply.match_equi(l, r, _PRICE_KIND_SETS), apply.match_equi(l, r, _BRAND_NAME))
+
+
+def top_candidates_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each left record its two best candidate pairs by 2-grams of the name, joined laterally."""
+    scores = _parts_scores(spark, sf_dir, [("name", "jaccard_g2")])
+    return apply.top_candidates(_sides(spark, sf_dir)[0], scores.select("l_id", "r_id", F.col(score_name("name", "jaccard_g2")).cast("int").alias("score")), 2)
+
+
+def top_candidates_parts_sql() -> str:
+    s = score_name("name", "jaccard_g2")
+    return _scores_sql([("name", "jaccard_g2")]) + f"SELECT l_id, r_id, CAST({s} AS INTEGER) AS score FROM s QUALIFY row_number() OVER (PARTITION BY l_id ORDER BY {s} DESC, r_id) <= 2"
+
+
+def pair_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distinct records and pairs of the parts workload, and whether the approximate counts are within a tenth of them."""
+    p = parts.build(spark, sf_dir).pairs
+    columns = {"lefts": "l_id", "rights": "r_id", "pairs": "pair_id"}
+    counts = p.agg(*[F.count_distinct(c).alias(n) for n, c in columns.items()], *[F.approx_count_distinct(c, 0.02).alias(f"about_{n}") for n, c in columns.items()])
+    return counts.select(*columns, *[(F.abs(F.col(f"about_{n}") - F.col(n)) <= 0.1 * F.col(n)).alias(f"near_{n}") for n in columns])
+
+
 def best_match_per_record(spark: SparkSession, sf_dir: str) -> DataFrame:
     """For each left record with any candidate pair its best by 2-grams of the name."""
     scores = _parts_scores(spark, sf_dir, [("name", "jaccard_g2")])
@@ -379,6 +425,31 @@ def learned_rule_eval_sql() -> str:
     return _scores_sql() + f"SELECT CAST(count(*) FILTER (WHERE {HIDDEN.sql()}) AS BIGINT) AS tp, CAST(0 AS BIGINT) AS fp, CAST(0 AS BIGINT) AS fn, CAST(count(*) FILTER (WHERE NOT {HIDDEN.sql()}) AS BIGINT) AS tn FROM s"
 
 
+def learned_guarded_eval(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As learned_rule_eval, with a null guard in the hidden rule; exactness is asked for."""
+    scores = _parts_scores(spark, sf_dir).withColumn("label", HIDDEN_GUARDED.column())
+    found = learn_rule(scores, Grammar(4, 4), max_steps=60, restarts=3, exact_only=True)
+    rule = found.rule or Const(False)
+    return scores.agg(*measures.confusion_columns(rule.column()))
+
+
+def learned_exact_sql(rule: Rule) -> str:
+    return _scores_sql() + f"SELECT CAST(count(*) FILTER (WHERE {rule.sql()}) AS BIGINT) AS tp, CAST(0 AS BIGINT) AS fp, CAST(0 AS BIGINT) AS fn, CAST(count(*) FILTER (WHERE NOT {rule.sql()}) AS BIGINT) AS tn FROM s"
+
+
+def tree_rule_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """depth, pairs, and the pairs on which a tree and its rule (plain and simplified) differ."""
+    scores = _parts_scores(spark, sf_dir)
+    out = None
+    for depth in (3, 4):
+        model = models.tree(scores, depth)
+        held = model.predict(scores)
+        rows = held.agg(F.count("*").alias("pairs"), F.count_if(F.col("predicted") != models.tree_to_rule(model).column()).alias("differ"), F.count_if(F.col("predicted") != models.simplified_tree(model).column()).alias("simplified_differ"))
+        rows = rows.select(F.lit(depth).alias("depth"), "*")
+        out = rows if out is None else out.union(rows)
+    return out
+
+
 def learn_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     """RULES rows of a search on the parts workload."""
     return rules_frame(spark, learn_rule(_parts_scores(spark, sf_dir), Grammar(6, 4), max_steps=15, restarts=3))
@@ -469,7 +540,7 @@ SPACE_SQL = """SELECT kind, CAST(item AS INTEGER) AS item, CAST(value AS BIGINT)
 
 
 def accuracy_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return experiments.accuracy(spark, sf_dir, "parts", ["search", "composed", "tree3", "tree4", "template"], functions=names()).drop("seconds")
+    return experiments.accuracy(spark, sf_dir, "parts", ["search", "voted", "composed", "tree3", "tree4", "template"], functions=names()).drop("seconds")
 
 
 def application_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -490,7 +561,7 @@ def _accuracy_query(workload: str, methods: list[str], **options: object) -> Que
     return lambda spark, sf_dir: experiments.accuracy(spark, sf_dir, workload, methods, **options).drop("seconds")
 
 
-OURS, SHORT = ["search", "composed", "voted"], ["tree3", "tree4", "template"]
+OURS, SHORT = ["search", "voted", "composed"], ["tree3", "tree4", "template"]
 MACHINES = ["tree10", "forest_small", "forest_large", "boosted_small", "boosted_large", "svm_linear", "svm_rbf"]
 TUNED = ["tree_grid", "forest_grid", "boosted_grid", "svm_grid"]
 _EXPERIMENTS: dict[str, Query] = {
@@ -608,6 +679,14 @@ _WITH_SQL: dict[str, tuple[Query, str | Callable[[], str]]] = {
     "match_length_range": (match_length_range, lambda: _match_sql(And((EQ_BRAND, EQ_PRICE)), "l JOIN r ON l.brand = r.brand", "r.brand = 'Brand#11' AND abs(length(l.name) - length(r.name)) <= 2")),
     "match_length_range_all": (match_length_range_all, lambda: _match_sql(And((EQ_BRAND, EQ_PRICE)), "l JOIN r ON l.brand = r.brand AND l.price = r.price", "abs(length(l.name) - length(r.name)) <= 2")),
     "unmatched_parts": (unmatched_parts, lambda: f"WITH {parts.SQL.strip()} SELECT id, name FROM l WHERE id NOT IN (SELECT l_id FROM ({_match_sql(And((EQ_PRICE, EQ_KIND, NAME)), _EQUI)}))"),
+    "matched_parts": (matched_parts, lambda: f"WITH {parts.SQL.strip()} SELECT id, name FROM l WHERE id IN (SELECT l_id FROM ({_match_sql(_PRICE_KIND_SETS, _EQUI)}))"),
+    "match_united_blocks": (match_united_blocks, lambda: _match_sql(_UNITED, _MET)),
+    "common_matches_parts": (common_matches_parts, lambda: f"({_match_sql(_PRICE_KIND_SETS, _EQUI)}) INTERSECT ({_match_sql(_BRAND_NAME, _MET)})"),
+    "extra_matches_parts": (extra_matches_parts, lambda: f"({_match_sql(_PRICE_KIND_SETS, _EQUI)}) EXCEPT ({_match_sql(_BRAND_NAME, _MET)})"),
+    "top_candidates_parts": (top_candidates_parts, top_candidates_parts_sql),
+    "pair_counts": (pair_counts, lambda: f"WITH {parts.SQL.strip()} SELECT count(DISTINCT l_id) AS lefts, count(DISTINCT r_id) AS rights, count(DISTINCT pair_id) AS pairs, TRUE AS near_lefts, TRUE AS near_rights, TRUE AS near_pairs FROM p"),
+    "learned_guarded_eval": (learned_guarded_eval, lambda: learned_exact_sql(HIDDEN_GUARDED)),
+    "tree_rule_agreement": (tree_rule_agreement, lambda: _scores_sql() + "SELECT depth, count(*) AS pairs, CAST(0 AS BIGINT) AS differ, CAST(0 AS BIGINT) AS simplified_differ FROM s, (VALUES (3), (4)) AS d(depth) GROUP BY depth"),
     "best_match_per_record": (best_match_per_record, best_match_per_record_sql), "gold_documents": (gold_documents, lambda: _gold("documents", "doc_id", "text")), "learned_rule_eval": (learned_rule_eval, learned_rule_eval_sql),
     "space_and_thresholds": (space_and_thresholds, SPACE_SQL), "passages_in_documents": (passages_in_documents, PASSAGES_SQL), "events_near_in_time": (events_near_in_time, EVENTS_SQL), "event_windows": (event_windows, WINDOWS_SQL),
     "gold_pages": (gold_pages, lambda: _gold("pages", "page_id", _PAGE_TEXT)), "worked_example": (worked_example, worked_example_sql), "vector_classes": (vector_classes, VECTOR_SQL), "repeated_words_of_turns": (repeated_words_of_turns, TURN_WORDS_SQL),
