@@ -7,15 +7,19 @@ in two steps: sums of hashed key ranges first, rows within a range second, so th
 many tasks.
 
 Defined cases: null text has size 0 and is never taken; a null source is a source of its own and stands last; null ids
-share the key of the empty text; repeated rows are mixed once each; an empty table gives no rows.
+share the key of the empty text; repeated rows are mixed once each; an empty table gives no rows; other columns, whatever
+their names, are carried along untouched. Targets are made from one row for each source, in one task.
 """
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 WEIGHTS = (5, 2, 1)
+ROWS_PER_RANGE = 2000
 #: Fixed value: what counts as a word.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -45,25 +49,53 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share:
     return rows.select("source", "source_size", F.when(F.col("common").isNull() | (F.col("ratio") <= F.col("common")), F.col("cap")).otherwise(F.col("common") * F.col("w")).alias("target"))
 
 
-def mix(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), weights: tuple[int, ...] = WEIGHTS, share: float = 1.5, most: int = 2, digits: int = 3) -> DataFrame:
-    """Columns ``keep``, size, source_size, target and taken for every row of ``docs``.
+def _starts(ranges: DataFrame, digits: int) -> DataFrame:
+    """``ranges`` (name, rng, range_size) with the sum of the source's earlier ranges.
+
+    Ranges are summed by the first half of their digits, then within it, so that no window sees more than about the square
+    root of a source's ranges."""
+    half = F.substring("rng", 1, (digits + 1) // 2)
+    earlier = lambda column, by: F.coalesce(F.sum(column).over(by.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    blocks = ranges.groupBy("name", half.alias("block")).agg(F.sum("range_size").alias("block_size"))
+    blocks = blocks.select("name", "block", earlier("block_size", Window.partitionBy("name").orderBy("block")).alias("block_start"))
+    inner = ranges.select("name", "rng", half.alias("block"), earlier("range_size", Window.partitionBy("name", half).orderBy("rng")).alias("inner_start"))
+    return inner.join(blocks, ["name", "block"]).select("name", "rng", (F.col("block_start") + F.col("inner_start")).alias("range_start"))
 
-    ``digits`` leading digits of the hexadecimal key give 16**digits ranges of each source; raise it with the data."""
+
+def _taken(docs: DataFrame, keep: list[str], weights: tuple[int, ...], share: float, most: int, rows_per_range: int) -> DataFrame:
+    """row (columns ``keep`` of ``docs`` as a struct, so that no name can clash), size, source_size, target and taken."""
+    digits = max(1, math.ceil(math.log(max(docs.count() / rows_per_range, 1), 16)))
+    source = F.col("source").cast("string")
     sized = docs.select(
-        *[F.col(c).alias(f"k_{c}") for c in keep], F.col("source").cast("string").alias("source"), size_of(F.col("text").cast("string")).alias("size"),
-        F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("key"), F.coalesce(F.col("doc_id").cast("long"), F.lit(-1).cast("long")).alias("tie"),
+        F.struct(*[F.col(f"`{c}`") for c in keep]).alias("row"), source.alias("source"), F.coalesce(F.concat(F.lit("="), source), F.lit("")).alias("name"),  # no null in a key
+        size_of(F.col("text").cast("string")).alias("size"), F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("key"), F.coalesce(F.col("doc_id").cast("long"), F.lit(-1).cast("long")).alias("tie"),
     ).withColumn("rng", F.substring("key", 1, digits))
-    ranges = sized.groupBy("source", "rng").agg(F.sum("size").alias("range_size"))
-    targets = source_targets(ranges.groupBy("source").agg(F.sum("range_size").alias("source_size")), weights, share, most)
-    before = F.coalesce(F.sum("range_size").over(Window.partitionBy("source").orderBy("rng").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    starts = ranges.withColumn("range_start", before).withColumnRenamed("source", "s").join(targets, F.col("s").eqNullSafe(F.col("source"))).select(F.col("s").alias("r_source"), F.col("rng").alias("r_rng"), "range_start", "source_size", "target")
-    inside = Window.partitionBy("source", "rng").orderBy("key", "tie", "size").rowsBetween(Window.unboundedPreceding, -1)
-    rows = sized.withColumn("inner_start", F.coalesce(F.sum("size").over(inside), F.lit(0)))
-    rows = rows.join(starts, F.col("source").eqNullSafe(F.col("r_source")) & (F.col("rng") == F.col("r_rng")))
+    ranges = sized.groupBy("name", "rng").agg(F.sum("size").alias("range_size"), F.first("source").alias("source"))
+    targets = source_targets(ranges.groupBy("name").agg(F.first("source").alias("source"), F.sum("range_size").alias("source_size")).select("source", "source_size"), weights, share, most)
+    targets = targets.select(F.coalesce(F.concat(F.lit("="), F.col("source")), F.lit("")).alias("name"), "source_size", "target")
+    starts = _starts(ranges, digits).join(targets, "name")
+    inside = Window.partitionBy("name", "rng").orderBy("key", "tie", "size").rowsBetween(Window.unboundedPreceding, -1)
+    rows = sized.withColumn("inner_start", F.coalesce(F.sum("size").over(inside), F.lit(0))).join(starts, ["name", "rng"])
     epochs = F.floor(F.col("target") / F.greatest(F.col("source_size"), F.lit(1)))
     rest = F.floor(F.col("target") - epochs * F.col("source_size"))
     cut = F.least(F.col("size"), F.greatest(F.lit(0), rest - F.col("range_start") - F.col("inner_start")))
-    return rows.select(*[F.col(f"k_{c}").alias(c) for c in keep], "size", "source_size", "target", (epochs * F.col("size") + cut).cast("long").alias("taken"))
+    return rows.select("row", "size", "source_size", "target", (epochs * F.col("size") + cut).cast("long").alias("taken"))
+
+
+def mix(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), weights: tuple[int, ...] = WEIGHTS, share: float = 1.5, most: int = 2, rows_per_range: int = ROWS_PER_RANGE) -> DataFrame:
+    """Columns ``keep``, size, source_size, target and taken for every row of ``docs``.
+
+    The number of key ranges follows the number of rows: each holds about ``rows_per_range`` of them at most."""
+    taken = _taken(docs, list(keep), weights, share, most, rows_per_range)
+    return taken.select(*[F.col(f"row.`{c}`").alias(c) for c in keep], "size", "source_size", "target", "taken")
+
+
+def mixed_rows(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float = 1.5, most: int = 2, rows_per_range: int = ROWS_PER_RANGE) -> DataFrame:
+    """The mix as whole rows of ``docs``, whatever its columns are called: a row stands once for each time the mix takes it, in
+    whole; the one at a source's cut counts."""
+    times = F.ceil(F.col("taken") / F.greatest(F.col("size"), F.lit(1))).cast("int")
+    taken = _taken(docs, docs.columns, weights, share, most, rows_per_range).select("row", times.alias("times")).where("times > 0")
+    return taken.select("row", F.explode(F.sequence(F.lit(1), F.col("times"))).alias("turn")).select("row.*")
 
 
 ORACLE_SQL = r"""
