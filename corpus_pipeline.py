@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from matchrules.llm import mixing, neardup, packing, quality, toxicity
-from matchrules.llm.common import staged, table
+from matchrules.llm.common import free_name, staged, table
 
 #: The packing search and the learned stages have no SQL form; tests hold the stages against brute force.
 ORACLE_SQL = None
@@ -18,13 +18,15 @@ ORACLE_SQL = None
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the toxicity classifier, learned from the stage's own labelled input, doesn't reject."""
     model = toxicity.train_toxicity(docs, table(spark, sf_dir, "labels"))
-    return toxicity.score_toxicity(docs, model, tuple(docs.columns)).where(F.col("toxic_score") < toxicity.CUT).select(*docs.columns)
+    score = free_name(docs, "toxic_score")
+    return toxicity.score_toxicity(docs, model, tuple(docs.columns), score).where(F.col(score) < toxicity.CUT).drop(score)
 
 
 def drop_poor(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality classifier, learned from the stage's own labelled input, doesn't reject."""
     model = quality.train_quality(docs, table(spark, sf_dir, "labels"))
-    return quality.score_quality(docs, model, tuple(docs.columns)).where(F.col("quality_score") >= quality.CUT).select(*docs.columns)
+    score = free_name(docs, "quality_score")
+    return quality.score_quality(docs, model, tuple(docs.columns), score).where(F.col(score) >= quality.CUT).drop(score)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -34,9 +36,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The mix as rows: a document stands once for each time the mix takes it, in whole; the one at a source's cut counts."""
-    mixed = mixing.mix(docs, tuple(docs.columns))
-    times = F.ceil(F.col("taken") / F.greatest(F.col("size"), F.lit(1))).cast("int")
-    return mixed.withColumn("times", times).where("times > 0").withColumn("turn", F.explode(F.sequence(F.lit(1), F.col("times")))).select(*docs.columns)
+    return mixing.mixed_rows(docs)
 
 
 def pack_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
