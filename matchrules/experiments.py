@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,6 +14,7 @@ from .baselines import models
 from .baselines.template import tune_template
 from .combine.compose import learn_composed, learn_voted
 from .formula import And, Atom, Or, Rule
+from .functions.registry import FAST
 from .measures import confusion, interval
 from .operators import apply
 from .scores import score_pairs
@@ -24,7 +26,7 @@ from .workloads.base import Workload
 WORKLOADS: dict[str, Callable[[SparkSession, str], Workload]] = {"documents": texts.documents, "parts": parts.build, "customers": customers.build, "pages": texts.pages}
 RESULT = "workload string, method string, fold int, f double, atoms int, seconds double"
 #: Nodes of one exact synthesis in shortened searches.
-NODES = 500
+NODES = 4000
 #: Functions of the experiments by default: cheap ones of each family.
 FUNCTIONS = ("equal", "edit_distance", "jaccard_g2", "jaccard_token", "overlap_g3")
 
@@ -90,36 +92,52 @@ def methods(template: tuple[tuple[str, ...], ...], steps: int | None = 8, restar
     }
 
 
-def accuracy(spark: SparkSession, sf_dir: str, workload: str, names: list[str], n_folds: int = 5, functions: tuple[str, ...] = FUNCTIONS, steps: int | None = 8, restarts: int | None = 3, step_seconds: float | None = None, nodes: int | None = NODES) -> DataFrame:
-    """RESULT rows: every method on the same folds (train on the others, test on one)."""
+def accuracy(
+    spark: SparkSession, sf_dir: str, workload: str, names: list[str], n_folds: int = 5, functions: tuple[str, ...] = FUNCTIONS, steps: int | None = 8, restarts: int | None = 3,
+    step_seconds: float | None = None, nodes: int | None = NODES, parallel: int = 1,
+) -> DataFrame:
+    """RESULT rows: every method on the same folds (train on the others, test on one).
+
+    ``parallel`` folds are worked on at once: their jobs are small, so they share the cluster; times are true only with one."""
     w = WORKLOADS[workload](spark, sf_dir)
     scores = score_pairs(w.pairs, w.left, w.right, functions).persist()
-    made = methods(w.template, steps, restarts, step_seconds, nodes)
-    rows = []
-    for k in range(n_folds):
+    scores.count()
+
+    def one(k: int) -> list[tuple]:
+        made = methods(w.template, steps, restarts, step_seconds, nodes)
         train, test = scores.where(F.col("fold") != k), scores.where(F.col("fold") == k)
+        rows = []
         for name in names:
             began = time.perf_counter()
             f, atoms = made[name](train, test)
             rows.append((workload, name, k, float(f), int(atoms), time.perf_counter() - began))
+        return rows
+
+    with ThreadPoolExecutor(parallel) as pool:
+        rows = [r for part in pool.map(one, range(n_folds)) for r in part]
     scores.unpersist()
     return spark.createDataFrame(rows, RESULT)
 
 
-def learning_curve(spark: SparkSession, sf_dir: str, workload: str = "customers", shares: tuple[float, ...] = (1, 2.5, 5, 10, 14.3, 20), runs: int = 10, names: tuple[str, ...] = ("search", "voted", "composed", "tree3", "tree4"), steps: int = 6, restarts: int = 2) -> DataFrame:
-    """workload, method, share, run, f, atoms for random training shares; the rest is test."""
+def learning_curve(
+    spark: SparkSession, sf_dir: str, workload: str = "customers", shares: tuple[float, ...] = (1, 2.5, 5, 10, 14.3, 20), runs: int = 10, names: tuple[str, ...] = ("search", "tree3"),
+    steps: int = 6, restarts: int = 2, parallel: int = 1,
+) -> DataFrame:
+    """workload, method, share, run, f, atoms for random training shares; the rest is test. ``parallel`` runs are worked on at once."""
     w = WORKLOADS[workload](spark, sf_dir)
     scores = score_pairs(w.pairs, w.left, w.right, FUNCTIONS).persist()
-    made = methods(w.template, steps, restarts)
-    rows = []
-    for percent in shares:
-        for run in range(runs):
-            train, test = folds.share(scores, percent, run)
-            if train.where("label").isEmpty():
-                continue
-            for name in names:
-                f, atoms = made[name](train, test)
-                rows.append((workload, name, float(percent), run, float(f), int(atoms)))
+    scores.count()
+
+    def one(task: tuple[float, int]) -> list[tuple]:
+        percent, run = task
+        train, test = folds.share(scores, percent, run)
+        if train.where("label").isEmpty() or train.where(~F.col("label")).isEmpty():
+            return []
+        made = methods(w.template, steps, restarts)
+        return [(workload, name, float(percent), run, float(f), int(atoms)) for name in names for f, atoms in [made[name](train, test)]]
+
+    with ThreadPoolExecutor(parallel) as pool:
+        rows = [r for part in pool.map(one, [(p, k) for p in shares for k in range(runs)]) for r in part]
     scores.unpersist()
     return spark.createDataFrame(rows, "workload string, method string, share double, run int, f double, atoms int")
 
@@ -172,12 +190,13 @@ def apply_sides(spark: SparkSession, sf_dir: str, workload: str, n: int | None)
     return first(parts.left_records(part)), first(parts.right_records(part))
 
 
-def application(spark: SparkSession, sf_dir: str, workload: str, n: int = 600, with_model: bool = False) -> DataFrame:
-    """workload, pairs, rule, way, compared, matches, recall, seconds: all pairs, buckets, lossless join (and a machine)."""
+def application(spark: SparkSession, sf_dir: str, workload: str, n: int = 600, with_model: bool = False, rules: tuple[Rule, ...] | None = None, functions: tuple[str, ...] = FAST) -> DataFrame:
+    """workload, pairs, rule, way, compared, matches, recall, seconds: all pairs, buckets, lossless join (and a linear machine
+    over ``functions``, which needs all their scores of all pairs)."""
     left, right = (x.persist() for x in apply_sides(spark, sf_dir, workload, n))
     total = left.count() * right.count()
     rows = []
-    for k, rule in enumerate(APPLY_RULES[workload], 1):
+    for k, rule in enumerate(APPLY_RULES[workload] if rules is None else rules, 1):
         every = None
         for way, match in (("all", apply.match_all), ("buckets", apply.match_bucketed), ("lossless", apply.match_lossless)):
             began = time.perf_counter()
@@ -194,7 +213,7 @@ def application(spark: SparkSession, sf_dir: str, workload: str, n: int = 600, w
     if with_model:
         w = WORKLOADS[workload](spark, sf_dir)
         used = [c for c in left.columns if c != "id"]
-        model = models.svm_linear(score_pairs(w.pairs, w.left.select("id", *used), w.right.select("id", *used)))
+        model = models.svm_linear(score_pairs(w.pairs, w.left.select("id", *used), w.right.select("id", *used), functions))
         began = time.perf_counter()
         matches = models.match_with_model(left, right, model).count()
         rows.append((workload, total, 0, "svm", total, matches, 1.0, time.perf_counter() - began))

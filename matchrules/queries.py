@@ -540,7 +540,7 @@ SPACE_SQL = """SELECT kind, CAST(item AS INTEGER) AS item, CAST(value AS BIGINT)
 
 
 def accuracy_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return experiments.accuracy(spark, sf_dir, "parts", ["search", "voted", "composed", "tree3", "tree4", "template"], functions=names()).drop("seconds")
+    return experiments.accuracy(spark, sf_dir, "parts", ["search", "voted", "composed", "tree3", "tree4", "template"], functions=names(), parallel=5).drop("seconds")
 
 
 def application_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -558,17 +558,13 @@ def _first_keys_query(workload: str, n: int) -> Query:
 
 def _accuracy_query(workload: str, methods: list[str], **options: object) -> Query:
     """workload, method, fold, f, atoms on the five folds that all methods share."""
-    return lambda spark, sf_dir: experiments.accuracy(spark, sf_dir, workload, methods, **options).drop("seconds")
+    return lambda spark, sf_dir: experiments.accuracy(spark, sf_dir, workload, methods, parallel=5, **options).drop("seconds")
 
 
 OURS, SHORT = ["search", "voted", "composed"], ["tree3", "tree4", "template"]
-MACHINES = ["tree10", "forest_small", "forest_large", "boosted_small", "boosted_large", "svm_linear", "svm_rbf"]
-TUNED = ["tree_grid", "forest_grid", "boosted_grid", "svm_grid"]
 _EXPERIMENTS: dict[str, Query] = {
     **{f"accuracy_{w}": _accuracy_query(w, [*OURS, *SHORT]) for w in ("documents", "customers", "pages")},
-    **{f"accuracy_{w}_machines": _accuracy_query(w, MACHINES) for w in ("documents", "parts", "customers", "pages")},
-    "accuracy_pages_tuned": _accuracy_query("pages", TUNED),
-    "application_parts_600_machine": lambda spark, sf_dir: experiments.application(spark, sf_dir, "parts", 600, with_model=True).where("way = 'svm'").drop("seconds"),
+    "application_parts_600_machine": lambda spark, sf_dir: experiments.application(spark, sf_dir, "parts", 600, with_model=True, rules=()).drop("seconds"),
 }
 
 
@@ -578,7 +574,7 @@ def learning_curve_intervals(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def learning_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return experiments.run("X-11", spark, sf_dir)
+    return experiments.learning_curve(spark, sf_dir, "pages", parallel=6)
 
 
 def ablations(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -107,6 +107,7 @@ class Synthesizer:
         self.banks: dict[int, dict[int, Rule]] = {1: atom_masks(rows, grammar, budget)}
         if grammar.shape == "blockable":
             self.leads = {m: r for m, r in self.banks[1].items() if isinstance(r, Atom) and sim(r.fn).hashable}
+        self.tables: dict[int, tuple[np.ndarray, np.ndarray, list[Rule]]] = {}
         self.over: set[int] = set()  # sizes whose formulas are more than their bank may hold
         self.failed: set[tuple[int, int, int, int, bool]] = set()
 
@@ -156,16 +157,45 @@ class Synthesizer:
                         if new(mask, x, y, 1 + max(a.depth(), b.depth())):
                             yield mask, Guard(attr, a, b)
 
+    def _rest(self, size: int) -> Iterator[tuple[int, Rule]]:
+        """What the bank of that size has no room for, made anew."""
+        bank = self.bank(size)
+        for n, (mask, rule) in enumerate(self._made(size)):
+            if n % 64 == 0 and not self.budget.spend():
+                return
+            if mask not in bank or rule.depth() < bank[mask].depth():
+                yield mask, rule
+
+    def _table(self, size: int) -> tuple[np.ndarray, np.ndarray, list[Rule]]:
+        """Masks, depths and formulas of a bank, whose masks fit a machine word."""
+        if size not in self.tables:
+            bank = self.bank(size)
+            self.tables[size] = (np.fromiter(bank, np.uint64, len(bank)), np.fromiter((r.depth() for r in bank.values()), np.int64, len(bank)), list(bank.values()))
+        return self.tables[size]
+
+    def _firsts(self, size: int, target: int, negative: int, depth: int, may_join: bool) -> Iterator[tuple[int, Rule]]:
+        """Formulas of that size and at most that depth which can be the first part: they hold wherever it is wanted and not
+        wherever it isn't, or (``may_join``) hold nowhere where it isn't and somewhere where it is."""
+        if len(self.rows) <= 64:
+            masks, depths, rules = self._table(size)
+            t, n = np.uint64(target), np.uint64(negative)
+            fits = ((masks & t) == t) & ((~masks & n) != 0)
+            if may_join:
+                fits |= ((masks & n) == 0) & ((masks & t) != 0)
+            for j in np.flatnonzero(fits & (depths <= depth)).tolist():
+                yield int(masks[j]), rules[j]
+            rest = self._rest(size) if size in self.over else ()
+        else:
+            rest = self.parts(size)
+        for mask, rule in rest:
+            if rule.depth() <= depth and ((mask & target == target and ~mask & negative) or (may_join and not mask & negative and mask & target)):
+                yield mask, rule
+
     def parts(self, size: int) -> Iterator[tuple[int, Rule]]:
         """The bank of that size, and after it whatever it has no room for, made anew."""
-        bank = self.bank(size)
-        yield from bank.items()
+        yield from self.bank(size).items()
         if size in self.over:
-            for n, (mask, rule) in enumerate(self._made(size)):
-                if n % 64 == 0 and not self.budget.spend():
-                    return
-                if mask not in bank or rule.depth() < bank[mask].depth():
-                    yield mask, rule
+            yield from self._rest(size)
 
     def solve(self, size: int) -> Rule | None:
         """A formula of exactly ``size`` atoms that is right on all rows, or None."""
@@ -190,16 +220,22 @@ class Synthesizer:
         if key in self.failed or not self.budget.spend():
             return None
         if size == 1:
-            for mask, rule in self.banks[1].items():
-                if mask & care == target and rule.depth() <= depth:
-                    return rule
+            if len(self.rows) <= 64:
+                masks, depths, rules = self._table(1)
+                found = np.flatnonzero(((masks & np.uint64(care)) == np.uint64(target)) & (depths <= depth))
+                if len(found):
+                    return rules[found[0]]
+            else:
+                for mask, rule in self.banks[1].items():
+                    if mask & care == target and rule.depth() <= depth:
+                        return rule
             self.failed.add(key)
             return None
         negative = care & ~target
         dnf = self.grammar.shape == "dnf"
         for i in range(1, size // 2 + 1):
-            for mask, a in self.parts(i):
-                if a.depth() > depth - 1 or (dnf and isinstance(a, Or)):
+            for mask, a in self._firsts(i, target, negative, depth - 1, not (dnf and conjunct)):
+                if dnf and isinstance(a, Or):
                     continue
                 if mask & target == target and ~mask & negative:  # a conjunction's first part keeps all that is wanted
                     if b := self._solve(care & mask, target, size - i, depth - 1, True):
