@@ -18,7 +18,9 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-BLOCK_ROWS, BLOCK_QUERIES = 2048, 1024
+#: Rows and queries of a group, and queries that are scored at once. Each row is sent once for every BLOCK_QUERIES queries and
+#: each query once for every BLOCK_ROWS rows, so large groups send less; the scores of a chunk bound a task's memory.
+BLOCK_ROWS, BLOCK_QUERIES, CHUNK = 4096, 8192, 512
 LEVELS = 32
 
 
@@ -92,7 +94,8 @@ class ImpactIndex:
 def top_k(vectors: DataFrame, k: int = 5, every: int = 50, block_rows: int = BLOCK_ROWS, block_queries: int = BLOCK_QUERIES) -> DataFrame:
     """query_id, rank, vec_id and score: the k best other rows for each row whose id is divisible by ``every``.
 
-    Each pair of a row block and a query block is one group, of bounded size on both sides."""
+    Each pair of a row block and a query block is one group, of bounded size on both sides; a group's index is built once for
+    all its queries."""
     ready = integer_vectors(vectors)
     # equal rows of a query are one query, so that each hit is found once
     wanted = ready.where(F.col("vec_id") % every == 0).distinct()
@@ -106,7 +109,9 @@ def top_k(vectors: DataFrame, k: int = 5, every: int = 50, block_rows: int = BLO
         found = []
         if len(left) and len(right):
             ids, query_ids = left["vec_id"].to_numpy(np.int64), right["vec_id"].to_numpy(np.int64)
-            found = ImpactIndex(matrix(left["v"], width)).top_k(matrix(right["v"], width), ids, query_ids, k)
+            index, asked_for = ImpactIndex(matrix(left["v"], width)), matrix(right["v"], width)
+            for at in range(0, len(right), CHUNK):
+                found += index.top_k(asked_for[at : at + CHUNK], ids, query_ids[at : at + CHUNK], k)
         return pd.DataFrame(found, columns=["query_id", "vec_id", "score"]).astype("int64")
 
     found = rows.groupBy("rb", "qb").cogroup(queries.groupBy("rb", "qb")).applyInPandas(search, "query_id long, vec_id long, score long")
