@@ -44,23 +44,15 @@ def main() -> None:
                 kept = timed(f"apply_{workload}_{n}_rule{k}_buckets", lambda r=rule: apply.match_bucketed(left, right, r).count())
                 notes[f"recall_{workload}_{n}_rule{k}"] = round(kept / every, 4) if every else 1.0
     # the whole relations, where all pairs would be far more
-    left, right = (x.persist() for x in experiments.apply_sides(spark, SF_DIR, "parts", None))
-    notes["pairs_parts_whole"] = left.count() * right.count()
     rule = queries.ALL_PAIRS
     left, right = (x.persist() for x in queries._sides(spark, SF_DIR))
-    for way, match in (("buckets", apply.match_bucketed), ("lossless", apply.match_lossless), ("all", apply.match_all)):
+    for way, match in (("buckets", apply.match_bucketed), ("lossless", apply.match_lossless)):
         notes[f"matches_parts_whole_{way}"] = timed(f"apply_parts_whole_{way}", lambda m=match: m(left, right, rule).count())
     for name in ("pairs_part_stats", "rule_confusion_guarded", "fold_metrics", "match_lossless", "match_equi_key", "gold_documents", "events_near_in_time"):
         timed(name, lambda n=name: noop(queries.queries()[n](spark, SF_DIR)))
     small = os.path.join(os.path.dirname(SF_DIR.rstrip("/")), "sf0.01")  # learning runs at the published number of pairs
     timed("learn_search", lambda: noop(queries.learn_search(spark, small)))
     timed("baseline_trees", lambda: noop(queries.baseline_trees(spark, small)))
-    # training time of one fold, and the machine that scores all pairs
-    for r in experiments.accuracy(spark, small, "parts", ["search", "voted", "composed", "tree3", "tree4", "template", "forest_small"], n_folds=1).collect():
-        times[f"train_{r['method']}_parts"] = round(r["seconds"], 3)
-        notes[f"f_{r['method']}_parts"] = round(r["f"], 4)
-    machine = experiments.application(spark, small, "parts", 600, with_model=True, rules=()).first()
-    times["apply_parts_600_machine"] = round(machine["seconds"], 3)
     print(json.dumps({"metric": "total seconds of the headline queries", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1], "notes": notes}))
     spark.stop()
 
